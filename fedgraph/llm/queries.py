@@ -6,13 +6,17 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import binrecords
+from . import binrecords, substring
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def op6_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return substring.dedup_substrings(_table(spark, sf_dir, "documents"), 50).drop("kept")
+
+
 def op7_binary_records(spark: SparkSession, sf_dir: str) -> DataFrame:
     from fedgraph import _tokenizer_assets
 
@@ -21,7 +25,7 @@ def op7_binary_records(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op7_binary_records,)}
+    return {f.__name__: f for f in (op6_substring_dedup, op7_binary_records)}
 
 
 def oracle_sql() -> dict[str, str]:

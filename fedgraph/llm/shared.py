@@ -7,6 +7,7 @@ it again: after the loss of an executor only unfinished tasks run again.
 from __future__ import annotations
 
 import atexit
+import gc
 import os
 import shutil
 import tempfile
@@ -61,10 +62,15 @@ def stored(df: DataFrame, name: str) -> DataFrame:
 
 
 def drop(*tables: DataFrame) -> None:
-    """Deletes the files behind tables made by ``stored``; nothing may read them later."""
+    """Deletes the files behind tables made by ``stored``; nothing may read them later.
+
+    Shuffle files go once the driver collects its garbage, so it does that here.
+    """
     for df in tables:
         spark = df.sparkSession
         folders = {f.rsplit("/", 1)[0] for f in df.inputFiles() if "/fedgraph-llm/" in f}
         for folder in folders:
             path = spark._jvm.org.apache.hadoop.fs.Path(folder)
             path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+    gc.collect()
+    tables[0].sparkSession._jvm.System.gc()
