@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import binrecords, substring
+from . import bagminhash, binrecords, substring
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -24,8 +24,12 @@ def op7_binary_records(spark: SparkSession, sf_dir: str) -> DataFrame:
     return binrecords.read_records(binrecords.write_records(docs, _tokenizer_assets.path("word_bpe_49k.json")))
 
 
+def op8_bagminhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return bagminhash.near_duplicates(_table(spark, sf_dir, "documents"), 5, 0.8)
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op6_substring_dedup, op7_binary_records)}
+    return {f.__name__: f for f in (op6_substring_dedup, op7_binary_records, op8_bagminhash)}
 
 
 def oracle_sql() -> dict[str, str]:

@@ -85,18 +85,14 @@ def _hashes(raw: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
     return out
 
 
-def windows(words: Words, k: int, base: int = 0x9E3779B97F4A7C15) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(hash, text, position) of every window of ``k`` consecutive words of one text.
+def spans(words: Words, i: np.ndarray, k: np.ndarray | int, base: int = 0x9E3779B97F4A7C15) -> np.ndarray:
+    """The hash of the ``k`` words from word ``i`` on, for arrays of both.
 
     A rolling polynomial over 64-bit words: the cost doesn't depend on ``k``.
     """
-    count = np.diff(words.first)
-    per_doc = np.maximum(count - k + 1, 0)
-    doc = np.repeat(np.arange(len(count)), per_doc)
-    pos = np.arange(len(doc)) - np.repeat(np.cumsum(per_doc) - per_doc, per_doc)
-    if not len(doc):
-        return np.zeros(0, np.uint64), doc, pos
     n = len(words.hashes)
+    if not n:
+        return np.zeros(0, np.uint64)
     power = np.full(n, base, np.uint64)
     power[0] = 1
     power = np.multiply.accumulate(power)
@@ -104,8 +100,16 @@ def windows(words: Words, k: int, base: int = 0x9E3779B97F4A7C15) -> tuple[np.nd
     inverse[0] = 1
     inverse = np.multiply.accumulate(inverse)
     sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum(words.hashes * power, dtype=np.uint64)])
-    i = words.first[doc] + pos
-    return mix((sums[i + k] - sums[i]) * inverse[i]), doc, pos
+    return mix((sums[i + k] - sums[i]) * inverse[i])
+
+
+def windows(words: Words, k: int, base: int = 0x9E3779B97F4A7C15) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(hash, text, position) of every window of ``k`` consecutive words of one text."""
+    count = np.diff(words.first)
+    per_doc = np.maximum(count - k + 1, 0)
+    doc = np.repeat(np.arange(len(count)), per_doc)
+    pos = np.arange(len(doc)) - np.repeat(np.cumsum(per_doc) - per_doc, per_doc)
+    return spans(words, words.first[doc] + pos, k, base), doc, pos
 
 
 def parts(batches: Iterator[pa.RecordBatch], column: str, limit: int = 4 << 20) -> Iterator[pa.RecordBatch]:
