@@ -5,14 +5,22 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from . import bagminhash, binrecords, substring
+from . import bagminhash, binrecords, substring, toxicity
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def op4_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs, labels = (_table(spark, sf_dir, t) for t in ("documents", "labels"))
+    fold = F.crc32(F.col("doc_id").cast("string")) % 5
+    scores = toxicity.toxicity(docs, toxicity.train(docs, labels, fold != 0))
+    return scores.select("doc_id", (fold == 0).alias("held_out"), "score", "predicted")
+
+
 def op6_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return substring.dedup_substrings(_table(spark, sf_dir, "documents"), 50).drop("kept")
 
@@ -29,7 +37,7 @@ def op8_bagminhash(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op6_substring_dedup, op7_binary_records, op8_bagminhash)}
+    return {f.__name__: f for f in (op4_toxicity, op6_substring_dedup, op7_binary_records, op8_bagminhash)}
 
 
 def oracle_sql() -> dict[str, str]:

@@ -62,11 +62,12 @@ def split_words(texts: pa.Array, hashed: bool = True) -> Words:
     ends[:-1] &= ~solid[1:] | breaks[1:n]
     start, end = np.flatnonzero(begins), np.flatnonzero(ends) + 1
     first = np.searchsorted(start, offsets)
-    hashes = _hashes(raw, start, end) if hashed else np.zeros(0, np.uint64)
+    hashes = hash_spans(raw, start, end) if hashed else np.zeros(0, np.uint64)
     return Words(hashes, first, start, end, raw)
 
 
-def _hashes(raw: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+def hash_spans(raw: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+    """64-bit hashes of the byte strings between ``start`` and ``end`` (none empty)."""
     out = np.empty(len(start), np.uint64)
     lengths = end - start
     total = np.concatenate([[0], np.cumsum(lengths)])
