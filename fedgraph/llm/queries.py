@@ -7,13 +7,17 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bagminhash, binrecords, langid, linededup, mixing, substring, toxicity, urlfilter
+from . import bagminhash, binrecords, decontam, langid, linededup, mixing, substring, toxicity, urlfilter
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def op1_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontam.leaks(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "benchmark"))
+
+
 def op2_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = linededup.dedup_lines(_table(spark, sf_dir, "documents"))
     return out.select("doc_id", "n_lines", "n_removed", F.md5("kept").alias("kept_md5"))
@@ -57,7 +61,7 @@ def op10_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op2_line_dedup, op3_url_filter, op4_toxicity, op5_mixing, op6_substring_dedup, op7_binary_records, op8_bagminhash, op10_language_id)}
+    return {f.__name__: f for f in (op1_decontamination, op2_line_dedup, op3_url_filter, op4_toxicity, op5_mixing, op6_substring_dedup, op7_binary_records, op8_bagminhash, op10_language_id)}
 
 
 def oracle_sql() -> dict[str, str]:
