@@ -229,3 +229,10 @@ def near_duplicates(docs: DataFrame, k: int = 5, threshold: float = 0.8, bands:
     out = out.join(comps.select(F.col("id").alias("rep"), "root"), "rep", "left")
     of = F.coalesce("root", "rep")
     return out.select("doc_id", F.when(of != _NULL_ID, of).alias("class_id"))
+
+
+def deduplicated(docs: DataFrame, **options) -> DataFrame:
+    """The rows of ``docs`` whose document is the first of its class."""
+    classes = near_duplicates(docs, **options)
+    first = classes.where(F.col("doc_id").eqNullSafe(F.col("class_id"))).select(F.col("doc_id").alias("first_id")).distinct()
+    return docs.join(first, docs["doc_id"].cast("long").eqNullSafe(F.col("first_id")), "left_semi")

@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bagminhash, binrecords, decontam, langid, linededup, mixing, substring, toxicity, urlfilter
+from . import bagminhash, binrecords, decontam, langid, linededup, mixing, permindex, substring, toxicity, urlfilter
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -53,6 +53,10 @@ def op8_bagminhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bagminhash.near_duplicates(_table(spark, sf_dir, "documents"), 5, 0.8)
 
 
+def op9_permutation_index(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return permindex.nearest(_table(spark, sf_dir, "embeddings"), F.col("vec_id") % 50 == 0, 5)
+
+
 def op10_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = _table(spark, sf_dir, "documents")
     fold = F.crc32(F.col("doc_id").cast("string")) % 3
@@ -61,7 +65,7 @@ def op10_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_decontamination, op2_line_dedup, op3_url_filter, op4_toxicity, op5_mixing, op6_substring_dedup, op7_binary_records, op8_bagminhash, op10_language_id)}
+    return {f.__name__: f for f in (op1_decontamination, op2_line_dedup, op3_url_filter, op4_toxicity, op5_mixing, op6_substring_dedup, op7_binary_records, op8_bagminhash, op9_permutation_index, op10_language_id)}
 
 
 def oracle_sql() -> dict[str, str]:

@@ -149,6 +149,20 @@ def toxicity(docs: DataFrame, model: Model) -> DataFrame:
     return rows.mapInArrow(run, "doc_id long, score double, predicted int")
 
 
+def without_toxic(docs: DataFrame, model: Model) -> DataFrame:
+    """The rows of ``docs`` that the model doesn't call toxic, with all their columns."""
+    shared = ship(docs.sparkSession).sparkContext.broadcast(model)
+    at, names = docs.columns.index("text"), docs.columns
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for part in parts([batch.rename_columns([f"c{i}" for i in range(len(names))])], f"c{at}"):
+                keep = score(part.column(at), shared.value)[0] < shared.value.threshold
+                yield part.rename_columns(names).filter(pa.array(keep))
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 def offending_sentences(docs: DataFrame, model: Model, least: float = 0.5) -> DataFrame:
     """doc_id, sentence, start and end (bytes in UTF-8), text and score of every sentence that offends."""
     rows, shared = _ready(docs, model)
