@@ -38,7 +38,7 @@ from .shared import new_path, ship, stored
 _MASK = 0xA282EAD8
 _HEAD, _BODY = "<QI", "<qBI"
 MANIFEST = "shard string, first_id long, n_records long, n_ids long, n_bytes long"
-_CACHE_WORDS, _LONG_WORD = 250_000, 64
+_CACHE_WORDS, _LONG_WORD, _TOGETHER = 500_000, 64, 2000
 
 
 def masked(data: bytes) -> int:
@@ -63,6 +63,21 @@ class WordEncoder:
         self.kind = np.dtype("<u4" if self.wide else "<u2")
         self.end = np.array([end_id], self.kind).tobytes()
         self.known: dict[str, bytes] = {"": b""}
+        ends = self.tokenizer.encode("\0", add_special_tokens=False).ids
+        self.zero = ends[0] if len(ends) == 1 else None
+
+    def _learn(self, words: list[str]) -> None:
+        """Encodes new words. Many go as one text, with a zero character between them: its id marks where each ends."""
+        plain = [w for w in words if "\0" not in w] if self.zero is not None else []
+        for i in range(0, len(plain), _TOGETHER):
+            some = plain[i : i + _TOGETHER]
+            ids = np.array(self.tokenizer.encode_batch_fast([" \0 ".join(some)], add_special_tokens=False)[0].ids, self.kind)
+            ends = np.flatnonzero(ids == self.zero) * self.kind.itemsize
+            data, gap = ids.tobytes(), self.kind.itemsize
+            self.known.update(zip(some, (data[a:b] for a, b in zip([0, *(ends + gap).tolist()], [*ends.tolist(), len(data)], strict=True)), strict=True))
+        odd = words if self.zero is None else [w for w in words if "\0" in w]
+        for w, e in zip(odd, self.tokenizer.encode_batch_fast(odd, add_special_tokens=False), strict=True):
+            self.known[w] = np.array(e.ids, self.kind).tobytes()
 
     def __call__(self, texts: Iterable[str | None]) -> Iterator[bytes]:
         """The ids of each text and the end id, as little-endian integers."""
@@ -73,8 +88,7 @@ class WordEncoder:
                 if len(self.known) + len(new) > _CACHE_WORDS:
                     self.known = {"": b""}
                     new = [w for w in set(words) if w]
-                for w, e in zip(new, self.tokenizer.encode_batch_fast(new, add_special_tokens=False), strict=True):
-                    self.known[w] = np.array(e.ids, self.kind).tobytes()
+                self._learn(new)
             yield b"".join(map(self.known.__getitem__, words)) + self.end
             for w in new:
                 if len(w) > _LONG_WORD:
