@@ -14,10 +14,10 @@ _CALLS: dict[str, Callable[..., Column]] = {
     "&&": lambda a, b: a & b, "||": lambda a, b: a | b, "!": lambda a: ~a, "neg": lambda a: -a, "in": lambda a, *b: a.isin(*b),
     "+": lambda a, b: a + b, "-": lambda a, b: a - b, "*": lambda a, b: a * b, "/": lambda a, b: a / b,
     "bound": lambda a: a.isNotNull(), "regex": lambda a, b: F.regexp_like(a, b), "contains": lambda a, b: F.contains(a, b), "strstarts": lambda a, b: F.startswith(a, b), "strends": lambda a, b: F.endswith(a, b),
-    "strlen": F.length, "ucase": F.upper, "lcase": F.lower, "substr": lambda a, i, n=F.lit(2**31 - 1): F.substring(a, i, n), "concat": F.concat, "replace": lambda a, b, c: F.regexp_replace(a, b, c), "str": lambda a: a.cast("string"), "encode_for_uri": F.url_encode,
+    "strlen": F.length, "ucase": F.upper, "lcase": F.lower, "substr": lambda a, i, n=2**31 - 1: F.substring(a, i, n), "concat": F.concat, "replace": lambda a, b, c: F.regexp_replace(a, b, c), "str": lambda a: a.cast("string"), "encode_for_uri": F.url_encode,
     "abs": F.abs, "ceil": F.ceil, "floor": F.floor, "round": F.round, "year": F.year, "month": F.month, "day": F.dayofmonth, "hours": F.hour, "md5": F.md5, "sha256": lambda a: F.sha2(a, 256), "coalesce": F.coalesce, "if": lambda c, a, b: F.when(c, a).otherwise(b),
     "isnumeric": lambda a: F.try_to_number(a.cast("string"), F.lit("S999999999999.999999")).isNotNull(), "sameterm": lambda a, b: a.eqNullSafe(b),
-    "count": F.count, "count_distinct": F.count_distinct, "sum": F.sum, "avg": F.avg, "min": F.min, "max": F.max, "sample": lambda a: F.first(a, ignorenulls=True), "group_concat": lambda a, sep=F.lit(" "): F.array_join(F.array_sort(F.collect_list(a)), " "),
+    "count": F.count, "count_distinct": F.count_distinct, "sum": F.sum, "avg": F.avg, "min": F.min, "max": F.max, "sample": lambda a: F.first(a, ignorenulls=True), "group_concat": lambda a, sep=None: F.array_join(F.array_sort(F.collect_list(a)), " "),
 }
 
 
