@@ -18,8 +18,9 @@ threshold. Classes are the connected components of those links:
 1. texts that are equal as a whole are one node;
 2. each text is tried against the smallest id of its buckets, best match first,
    and then against the others that aren't linked to it already;
-3. in buckets that still hold several components, all pairs across components
-   whose signatures come near the threshold are tried, in blocks.
+3. in buckets that still hold several components, the texts outside the largest one ask
+   all others, in blocks, by a longer signature: first each one's best matches
+   are tried, and then every pair across components that comes near the threshold.
 
 So every candidate pair is verified, or known to be linked already, or apart by
 many standard deviations of the signature estimate, and no bucket is expanded
@@ -49,6 +50,7 @@ BANDS, ROWS = 28, 4
 _GOLD = np.uint64(0x9E3779B97F4A7C15)
 _NULL_ID = -(2**63)
 _BLOCK, _CHUNK = 64, 2048
+_LONG, _FIRST = 512, 3
 
 
 def shingles(words: Words, k: int = 5) -> tuple[np.ndarray, np.ndarray]:
@@ -139,8 +141,8 @@ def similarity(a: pa.Array, b: pa.Array, k: int) -> np.ndarray:
     return np.divide(low, high, out=np.zeros(len(a)), where=high > 0)
 
 
-def verified(pairs: DataFrame, sigs: DataFrame, texts: DataFrame, k: int, threshold: float, margin: float) -> DataFrame:
-    """The pairs (a, b) whose texts reach the threshold; signatures first set aside those far below it."""
+def verified(pairs: DataFrame, sigs: DataFrame | None, texts: DataFrame, k: int, threshold: float, margin: float) -> DataFrame:
+    """The pairs (a, b) whose texts reach the threshold; signatures, if given, first set aside those far below it."""
 
     def near(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -155,39 +157,61 @@ def verified(pairs: DataFrame, sigs: DataFrame, texts: DataFrame, k: int, thresh
             yield batch.select(["a", "b"]).filter(pa.array(keep))
 
     of = lambda df, x, c: df.select(F.col("id").alias(x), F.col(c).alias(f"{c}_{x}"))
-    close = pairs.join(of(sigs, "a", "sig"), "a").join(of(sigs, "b", "sig"), "b").select("a", "b", "sig_a", "sig_b")
-    close = stored(close.mapInArrow(near, "a long, b long"), "close")
+    if sigs is not None:
+        pairs = pairs.join(of(sigs, "a", "sig"), "a").join(of(sigs, "b", "sig"), "b").select("a", "b", "sig_a", "sig_b").mapInArrow(near, "a long, b long")
+    close = stored(pairs, "close")
     both = close.join(of(texts, "a", "text"), "a").join(of(texts, "b", "text"), "b").select("a", "b", "text_a", "text_b")
     return stored(both.mapInArrow(exact, "a long, b long"), "links")
 
 
-def _across(sigs: DataFrame, buckets: DataFrame, comps: DataFrame, bound: float) -> DataFrame:
+def _long_signatures(texts: DataFrame, ids: DataFrame, k: int) -> DataFrame:
+    """(id, sig): ``_LONG`` registers of 16 bits of the texts with these ids."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in parts(batches, "text"):
+            sig = signatures(*counted(*shingles(split_words(batch.column("text")), k)), batch.num_rows, _LONG).astype(np.uint16)
+            yield pa.RecordBatch.from_arrays([batch.column("id"), pa.array([x.tobytes() for x in sig], pa.binary())], ["id", "sig"])
+
+    return texts.select("id", "text").join(ids, "id", "left_semi").mapInArrow(run, "id long, sig binary")
+
+
+def _mixed(keys: DataFrame, buckets: DataFrame, comps: DataFrame) -> DataFrame:
+    """(key, id, root, main, n) of the members of buckets with several components; ``main`` is the largest of them there."""
+    members = keys.join(buckets.where("n > 2").select("key"), "key").join(comps, "id", "left").withColumn("root", F.coalesce("root", "id"))
+    members = stored(members.select("key", "id", "root"), "members")
+    most = members.groupBy("key", "root").agg(F.count("*").alias("n")).groupBy("key").agg(F.max_by("root", F.struct("n", "root")).alias("main"), F.sum("n").alias("n"), F.count("*").alias("roots"))
+    out = stored(members.join(stored(most.where("roots > 1").drop("roots"), "mixed"), "key"), "mixed-members")
+    drop(members)
+    return out
+
+
+def _across(rows: DataFrame, sigs: DataFrame, bound: float, first: int | None) -> DataFrame:
     """Pairs (a, b) of one bucket and different components whose signatures agree in ``bound`` of the registers.
 
-    Those outside the component of the bucket's smallest id are the askers; they are asked in blocks
-    against chunks of the bucket, so no task holds a whole bucket.
+    Those outside a bucket's largest component ask, in blocks, chunks of the bucket, so no task holds a whole
+    bucket. With ``first`` each one names that many of its best matches in a chunk only.
     """
-    members = sigs.select("id", F.explode("bands").alias("key")).join(buckets.where("n > 2").select("key", "low"), "key")
-    comp = comps.select("id", "root")
-    members = members.join(comp, "id", "left").withColumn("root", F.coalesce("root", "id"))
-    mixed = members.groupBy("key").agg(F.min("root").alias("r0"), F.max("root").alias("r1"), F.count("*").alias("n"), F.first(F.when(F.col("id") == F.col("low"), F.col("root")), ignorenulls=True).alias("main"))
-    mixed = mixed.where("r0 < r1").drop("r0", "r1")
-    askers = members.join(mixed, "key").where("root != main").groupBy("key").agg(F.count("*").alias("askers"))
-    plan = mixed.join(askers, "key").select("key", "main", F.ceil(F.col("askers") / _BLOCK).alias("blocks"), F.ceil(F.col("n") / _CHUNK).alias("chunks"))
-    rows = members.select("key", "id", "root").join(plan, "key")
-    h = F.xxhash64("id", F.lit(7))
-    base = rows.select("key", "id", "root", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)).alias("block"), F.pmod(h, F.col("chunks")).alias("chunk"), F.lit(False).alias("asks"))
-    asks = rows.where("root != main").select("key", "id", "root", F.pmod(F.xxhash64("id"), F.col("blocks")).alias("block"), F.explode(F.sequence(F.lit(0).cast("long"), F.col("chunks") - 1)).alias("chunk"), F.lit(True).alias("asks"))
-    rows = base.unionByName(asks).join(sigs.select("id", "sig"), "id")
+    asking = F.col("root") != F.col("main")
+    askers = rows.where(asking).groupBy("key").agg(F.ceil(F.count("*") / _BLOCK).alias("blocks"))
+    rows = rows.withColumn("chunks", F.ceil(F.col("n") / _CHUNK)).join(stored(askers, "askers"), "key")
+    number = lambda c: F.sequence(F.lit(0).cast("long"), F.col(c) - 1)
+    base = rows.select("key", "id", "root", F.explode(number("blocks")).alias("block"), F.pmod(F.xxhash64("id", F.lit(7)), F.col("chunks")).alias("chunk"), F.lit(False).alias("asks"))
+    asks = rows.where(asking).select("key", "id", "root", F.pmod(F.xxhash64("id"), F.col("blocks")).alias("block"), F.explode(number("chunks")).alias("chunk"), F.lit(True).alias("asks"))
+    rows = base.unionByName(asks).join(sigs, "id")
 
     def pairs(group: pd.DataFrame) -> pd.DataFrame:
         one, two = group[group.asks], group[~group.asks]
-        out = []
+        out: list[tuple[int, int]] = []
         if len(one) and len(two):
-            table = np.frombuffer(b"".join(two.sig), np.uint32).reshape(len(two), -1)
+            table = np.frombuffer(b"".join(two.sig), np.uint16).reshape(len(two), -1)
+            ids, roots = two.id.to_numpy(), two.root.to_numpy()
             for i, root, sig in zip(one.id, one.root, one.sig, strict=True):
-                same = (table == np.frombuffer(sig, np.uint32)).mean(axis=1) >= bound
-                out += [(max(i, j), min(i, j)) for j in two.id[same & (two.root != root).to_numpy()]]
+                share = (table == np.frombuffer(sig, np.uint16)).mean(axis=1)
+                share[roots == root] = 0
+                near = np.flatnonzero(share >= bound)
+                if first and len(near) > first:
+                    near = near[np.argsort(-share[near], kind="stable")[:first]]
+                out += [(max(i, j), min(i, j)) for j in ids[near].tolist()]
         return pd.DataFrame(out, columns=["a", "b"], dtype="int64")
 
     return rows.groupBy("key", "block", "chunk").applyInPandas(pairs, "a long, b long").distinct()
@@ -210,7 +234,7 @@ def near_duplicates(docs: DataFrame, k: int = 5, threshold: float = 0.8, bands:
     buckets = stored(buckets, "buckets")
     star = keys.join(buckets.select("key", "low"), "key").where("id != low").groupBy(F.col("id").alias("a"), F.col("low").alias("b")).agg(F.count("*").alias("hits"))
     star = stored(star, "star")
-    best = star.groupBy("a").agg(F.max(F.struct("hits", (-F.col("b")).alias("b"))).alias("best")).select("a", (-F.col("best.b")).alias("b"))
+    best = star.groupBy("a").agg(F.max_by("b", F.struct("hits", "b")).alias("b"))
     check = lambda pairs: verified(pairs, sigs, texts, k, threshold, margin)
 
     links = check(best)
@@ -220,9 +244,16 @@ def near_duplicates(docs: DataFrame, k: int = 5, threshold: float = 0.8, bands:
     rest = rest.where(F.coalesce("root_a", "a") != F.coalesce("root_b", "b")).select("a", "b")
     links = links.unionByName(check(rest))
     comps = components(links)
-    last = check(_across(sigs, buckets, comps, threshold - margin))
-    if not last.isEmpty():
-        comps = components(links.unionByName(last))
+    bound = threshold - 4 * (threshold * (1 - threshold) / _LONG) ** 0.5
+    mixed = _mixed(keys, buckets, comps)
+    if not mixed.isEmpty():
+        long = stored(_long_signatures(texts, mixed.select("id").distinct(), k), "long")
+        links = links.unionByName(verified(_across(mixed, long, bound, _FIRST), None, texts, k, threshold, margin))
+        comps = components(links)
+        mixed = _mixed(keys, buckets, comps)
+        last = verified(_across(mixed, long, bound, None), None, texts, k, threshold, margin)
+        if not last.isEmpty():
+            comps = components(links.unionByName(last))
 
     # equal texts follow their representative; a representative follows its component
     out = rows.select("doc_id", "id").join(copies, "id", "left").withColumn("rep", F.coalesce("rep", "id"))
