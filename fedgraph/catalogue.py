@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 from .functions.udfs import RowToTriples, chauvenet_outliers, register
 from .operators import analytic, relational
 from .operators.planning import PLANNING
+from .shipping import ship
 from .sources import io
 from .streaming.queries import STREAMS
 from .workloads import WORKLOADS
@@ -28,7 +29,7 @@ def _udaf(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def _udtf(spark: SparkSession, sf_dir: str) -> DataFrame:
-    spark.udtf.register("row_to_triples", RowToTriples)
+    ship(spark).udtf.register("row_to_triples", RowToTriples)
     spark.read.parquet(f"{sf_dir}/nation.parquet").createOrReplaceTempView("nation_rows")
     return spark.sql("SELECT x.* FROM nation_rows, LATERAL row_to_triples(concat('nat/', n_nationkey), array('rdfs:label', 'n:region'), array(n_name, concat('reg/', n_regionkey))) x")
 

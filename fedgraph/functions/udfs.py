@@ -7,6 +7,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..plans.cardinality import chauvenet
+from ..shipping import ship
 
 
 def register(spark: SparkSession) -> None:
@@ -21,6 +22,7 @@ def chauvenet_outliers(df: DataFrame, group: str, value: str) -> DataFrame:
     def reject(values: pd.Series) -> int:
         return len(chauvenet(values.tolist())[1])
 
+    ship(df.sparkSession)
     return df.groupBy(group).agg(F.pandas_udf(reject, "int")(F.col(value)).alias("rejected"))
 
 
