@@ -8,14 +8,14 @@ from __future__ import annotations
 
 import atexit
 import gc
-import os
 import shutil
 import tempfile
 import uuid
-from pathlib import Path
 
 from pyspark.sql import DataFrame, SparkSession
 
+from ..shipping import ship as ship
+
 _LOCAL: str | None = None
 
 
@@ -36,20 +36,6 @@ def shared_dir(spark: SparkSession) -> str:
     return f"file://{_LOCAL}"
 
 
-_SHIPPED: set[str] = set()
-
-
-def ship(spark: SparkSession) -> SparkSession:
-    """Lets Python workers import this package where PYTHONPATH doesn't have it."""
-    top, app = Path(__file__).resolve().parents[2], spark.sparkContext.applicationId
-    if app not in _SHIPPED and str(top) not in os.environ.get("PYTHONPATH", "").split(os.pathsep):
-        d = tempfile.mkdtemp(prefix="fedgraph-")  # the driver serves it to the executors
-        atexit.register(shutil.rmtree, d, ignore_errors=True)
-        spark.sparkContext.addPyFile(shutil.make_archive(f"{d}/fedgraph", "zip", top, "fedgraph"))
-    _SHIPPED.add(app)
-    return spark
-
-
 def new_path(spark: SparkSession, name: str) -> str:
     return f"{shared_dir(spark)}/fedgraph-llm/{name}-{uuid.uuid4().hex}"
 
