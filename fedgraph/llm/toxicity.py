@@ -38,7 +38,7 @@ _STRIP = np.zeros(256, bool)
 _STRIP[[ord(c) for c in ".,;:!?\"'()[]"]] = True
 _LOWER = np.arange(256, dtype=np.uint8)
 _LOWER[65:91] += 32
-SAMPLE = 20_000
+SAMPLE = 8_000
 _STEM = 5
 
 
@@ -82,25 +82,50 @@ def _sums(values: np.ndarray, at: np.ndarray) -> np.ndarray:
     return np.add.reduceat(values, at) if len(at) else np.zeros(0)
 
 
-def fit(texts: list[str], labels: np.ndarray, bits: int, rounds: int = 300, rate: float = 0.2, decay: float = 3e-5, floor: float = 0.02) -> Model:
-    """Maximum likelihood of document labels under the noisy-or, by Adam on the whole sample."""
+def fit(texts: list[str], labels: np.ndarray, bits: int, rounds: int = 300, rate: float = 0.2, decay: float = 3e-5, floor: float = 0.02, lift: float = 1.3) -> Model:
+    """Maximum likelihood of document labels under the noisy-or, by Adam on the whole sample.
+
+    Only features that toxic documents hold ``lift`` times as often as documents at large, and two at least, get a weight.
+    """
     w, bias = np.zeros(1 << bits), -4.0
     y = labels.astype(float)
     if not len(y) or y.min() == y.max():
         return Model(w.astype(np.float32), -8.0, float(np.clip(y.mean() if len(y) else floor, floor, 0.98)))
-    f, sentence, doc, at = features(pa.array(texts, pa.large_string()), bits)
+    def pieces() -> Iterator[tuple]:
+        before = 0
+        for part in parts([pa.RecordBatch.from_arrays([pa.array(texts, pa.large_string())], ["text"])], "text", 1 << 20):
+            yield before, *features(part.column("text"), bits)
+            before += part.num_rows
+
+    held, toxic_held = np.zeros(1 << bits), np.zeros(1 << bits)
+    for before, f, sentence, doc, _ in pieces():
+        for x in f:
+            pairs = np.unique(doc[sentence] << bits | x)
+            held += np.bincount(pairs & (1 << bits) - 1, minlength=1 << bits)
+            toxic_held += np.bincount(pairs[y[before + (pairs >> bits)] > 0] & (1 << bits) - 1, minlength=1 << bits)
+    # only what goes with toxic documents can tell of them; the rest isn't held, so the driver needs little memory
+    useful = (toxic_held >= 2) & (toxic_held > lift * held * y.mean())
+    kept, docs, n = [], [], 0
+    for before, f, sentence, doc, at in pieces():
+        for x in f:
+            some = useful[x]
+            kept.append((x[some].astype(np.int32), (sentence[some] + n).astype(np.int32)))
+        docs.append(doc + before)
+        n += len(at)
+    doc = np.concatenate(docs)
+    f, sentence = (np.concatenate(x) for x in zip(*kept, strict=True))
+    del kept, docs
     used, f = np.unique(f, return_inverse=True)
-    f = f.reshape(2, -1)
     v = np.zeros(len(used) + 1)
     v[-1] = bias
     m1, m2 = np.zeros_like(v), np.zeros_like(v)
     for t in range(1, rounds + 1):
-        s = np.clip(_sums(v[f[0]] + v[f[1]], at) + v[-1], -15, 15)
+        s = np.clip(np.bincount(sentence, v[f], len(doc)) + v[-1], -15, 15)
         p = 1 / (1 + np.exp(-s))
         clean = np.bincount(doc, np.log1p(-p), len(y)) + np.log1p(-floor)
         toxic = np.clip(-np.expm1(clean), 1e-9, 1)
         blame = np.where(y > 0, -(1 - toxic) / toxic, 1.0)[doc] * p  # gradient of the negative log-likelihood
-        g = np.append(np.bincount(f.ravel(), np.tile(blame[sentence], 2), len(used)), blame.sum()) / len(y)
+        g = np.append(np.bincount(f, blame[sentence], len(used)), blame.sum()) / len(y)
         g[:-1] += decay * np.sign(v[:-1])
         m1, m2 = 0.9 * m1 + 0.1 * g, 0.999 * m2 + 0.001 * g * g
         step = rate * (0.02 + 0.98 * (1 - t / rounds))
