@@ -130,7 +130,10 @@ class Mix:
         self.documents = rows.select("doc_id", "source", "size", "source_size", "target", "sid", (F.col("base") + F.col("at")).alias("offset"))
 
     def slots(self) -> DataFrame:
-        """shard, sid, pass and block of every slot of the output, and its place in the shard."""
+        """shard, sid, pass and block of every slot of the output, and its place in the shard.
+
+        Their number grows with the corpus, though the runs that they come from are few: joins with them are hinted to sort, lest they be broadcast.
+        """
         counts = ((h, sid, int(before), int(n)) for h, sid, before, n in self._runs())
         blocks = {r[0]: r[4] for r in self.sources}
         schema = "shard long, sid int, before long, n long"
@@ -166,7 +169,7 @@ class Mix:
     def taken(self) -> DataFrame:
         """doc_id, size, source_size, target and taken of every document."""
         used = self.slots().groupBy("sid", "block").agg(F.count("*").alias("times"))
-        words = self.pieces().join(used, ["sid", "block"]).groupBy("sid", "offset", "doc_id").agg(F.sum((F.col("to") - F.col("from")) * F.col("times")).alias("taken"))
+        words = self.pieces().join(used.hint("merge"), ["sid", "block"]).groupBy("sid", "offset", "doc_id").agg(F.sum((F.col("to") - F.col("from")) * F.col("times")).alias("taken"))
         rows = self.documents.join(words.select(F.col("sid").alias("s"), F.col("offset").alias("o"), F.col("doc_id").alias("d"), "taken"), F.col("sid").eqNullSafe(F.col("s")) & (F.col("offset") == F.col("o")) & F.col("doc_id").eqNullSafe(F.col("d")) & (F.col("size") > 0), "left")
         return rows.select("doc_id", "size", "source_size", "target", F.coalesce("taken", F.lit(0)).cast("long").alias("taken"))
 
@@ -179,7 +182,7 @@ def taken_words(docs: DataFrame, **options) -> DataFrame:
 def mixed_blocks(docs: DataFrame, **options) -> DataFrame:
     """The mix itself: shard, place, sid, block and doc_id, from, to of the pieces that each slot holds, by a join on the block."""
     plan = Mix(docs, **options)
-    return plan.slots().join(plan.pieces().drop("offset"), ["sid", "block"])
+    return plan.slots().hint("merge").join(plan.pieces().drop("offset"), ["sid", "block"])
 
 
 def mixed_documents(docs: DataFrame, **options) -> DataFrame:
@@ -189,7 +192,7 @@ def mixed_documents(docs: DataFrame, **options) -> DataFrame:
     joined by one space; ``n_chars`` is set anew where it is a column.
     """
     plan = Mix(docs, **options)
-    pieces = plan.pieces().join(plan.slots().select("sid", "block", "pass"), ["sid", "block"])
+    pieces = plan.pieces().join(plan.slots().select("sid", "block", "pass").hint("merge"), ["sid", "block"])
     cut = pieces.groupBy("doc_id", "pass").agg(F.sort_array(F.collect_list(F.struct("from", "to"))).alias("cuts"))
     spans = cut.select("doc_id", "pass", F.col("cuts.from").alias("cut_from"), F.col("cuts.to").alias("cut_to"))
     rows = docs.join(spans.withColumnRenamed("doc_id", "cut_id"), docs["doc_id"].eqNullSafe(F.col("cut_id")))
@@ -198,7 +201,6 @@ def mixed_documents(docs: DataFrame, **options) -> DataFrame:
     rows = rows.select(*[docs[c].alias(n) for c, n in zip(docs.columns, names, strict=True)], "cut_from", "cut_to")
     schema = ", ".join(f"{n} {docs.schema[i].dataType.simpleString()}" for i, n in enumerate(names))
     chars = next((n for n, c in zip(names, docs.columns, strict=True) if c == "n_chars"), None)
-    whole = dict(zip(names, docs.schema, strict=True))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in parts(batches, names[at]):
@@ -215,5 +217,4 @@ def mixed_documents(docs: DataFrame, **options) -> DataFrame:
                 columns[chars] = pa.array([len(t) for t in out], batch.column(chars).type)
             yield pa.RecordBatch.from_arrays(list(columns.values()), names)
 
-    del whole
     return rows.mapInArrow(run, schema).toDF(*docs.columns)
