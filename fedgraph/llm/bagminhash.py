@@ -49,7 +49,7 @@ from .words import Words, mix, parts, spans, split_words, windows
 BANDS, ROWS = 28, 4
 _GOLD = np.uint64(0x9E3779B97F4A7C15)
 _NULL_ID = -(2**63)
-_BLOCK, _CHUNK = 64, 2048
+_BLOCK, _CHUNK = 512, 4096
 _LONG, _FIRST = 512, 3
 
 
