@@ -20,6 +20,7 @@ rows gives none; further columns are ignored.
 
 from __future__ import annotations
 
+import json
 import os
 import struct
 import uuid
@@ -65,9 +66,36 @@ class WordEncoder:
         self.known: dict[str, bytes] = {"": b""}
         ends = self.tokenizer.encode("\0", add_special_tokens=False).ids
         self.zero = ends[0] if len(ends) == 1 else None
+        self.cut = self._cut()
+        self.model, self.pieces = self.tokenizer.model, {}
+
+    def _cut(self):
+        """Finds the pieces of a plain ASCII word as the file's own steps do; None if those are others than lower case and one pattern."""
+        import regex
+
+        steps = json.loads(self.tokenizer.to_str())
+        before, split = ([s["type"] for s in (steps[k] or {}).get(many, [])] for k, many in (("normalizer", "normalizers"), ("pre_tokenizer", "pretokenizers")))
+        if before != ["NFC", "Replace", "Lowercase"] or split != ["Split", "ByteLevel"]:
+            return None
+        pattern = steps["pre_tokenizer"]["pretokenizers"][0]
+        whole = pattern["behavior"] == "Removed" and pattern["invert"] and "Regex" in pattern["pattern"]
+        return regex.compile(pattern["pattern"]["Regex"]).findall if whole else None
+
+    def _piece(self, piece: str) -> bytes:
+        if piece not in self.pieces:
+            if len(self.pieces) > _CACHE_WORDS:
+                self.pieces.clear()
+            self.pieces[piece] = np.array([t.id for t in self.model.tokenize(piece)], self.kind).tobytes()
+        return self.pieces[piece]
 
     def _learn(self, words: list[str]) -> None:
-        """Encodes new words. Many go as one text, with a zero character between them: its id marks where each ends."""
+        """Encodes new words: plain ASCII ones piece by piece, as pieces repeat more than words do. The others go
+        many as one text, with a zero character between them: its id marks where each ends."""
+        if self.cut:
+            for w in words:
+                if w.isascii() and w.isprintable() and "<|" not in w:
+                    self.known[w] = b"".join(map(self._piece, self.cut(w.lower())))
+            words = [w for w in words if w not in self.known]
         plain = [w for w in words if "\0" not in w] if self.zero is not None else []
         for i in range(0, len(plain), _TOGETHER):
             some = plain[i : i + _TOGETHER]
