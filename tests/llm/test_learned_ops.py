@@ -116,6 +116,16 @@ def test_mined_rules(spark):
     assert all(r.n == 1 for r in mined) and {r.tokens[0] for r in mined} == {"path:casino", "path:win"}
 
 
+def test_mined_rules_need_as_many_rows_in_a_large_table(spark):
+    # 21 bad pages of one host are enough whether 200 or 12,000 pages are labelled; 19 never are
+    for n in (200, 12_000):
+        rows = [(i, f"http://{'odd' if i < 21 else 'few' if i < 40 else f'h{i % 50}'}.org/{i}") for i in range(n)]
+        pages = spark.createDataFrame(rows, "page_id long, url string")
+        labels = spark.createDataFrame([(i, 1, int(i < 40)) for i in range(n)], "doc_id long, quality int, toxic int")
+        got = urlfilter.url_verdicts(pages, labels, rules=[]).where("verdict = 'block'").select("page_id").collect()
+        assert sorted(r.page_id for r in got) == list(range(21))
+
+
 def test_url_query_runs_without_python(spark):
     plan = queries.queries()["op3_url_filter"](spark, SF)._jdf.queryExecution().executedPlan().toString()
     assert not re.search("Python|Arrow|Pandas", plan)
