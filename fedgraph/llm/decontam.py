@@ -22,9 +22,10 @@ count, so equal hashes of unequal windows do no harm. Only the hits go back to t
 documents' words.
 
 Defined cases: null and empty texts have no windows, neither as items nor as
-documents; rows that repeat an item_id must have one text; items of equal
-text give a row each; a document that holds an item several times gives one row; a null
-doc_id or item_id stays null in the result; further columns are ignored.
+documents; a row is known by its id and the hash of its text, so rows that share an id, or
+have a null one, are items or documents each if their texts differ, and one if not; items of
+equal text and other ids give a row each; a document that holds an item several times gives
+one row; a null doc_id or item_id stays null in the result; further columns are ignored.
 """
 
 from __future__ import annotations
@@ -42,7 +43,6 @@ UNITS = [
 ]
 _SPACE = r"\x20\x09-\x0D"
 _MARKS = {"start": "\u0001", "name": "\u0002", "number": "\u0003", "unit": "\u0004"}
-_NULL_ID = -(2**63)
 
 
 def words_of(text: Column) -> Column:
@@ -57,6 +57,11 @@ def words_of(text: Column) -> Column:
     return F.filter(F.split(F.lower(s), split), lambda w: w != "")
 
 
+def _key(name: str) -> Column:
+    """(id, text): what a row of documents or items is known by."""
+    return F.struct(F.col(name).cast("long").alias("id"), F.xxhash64(F.col("text").cast("string")).alias("text"))
+
+
 def _kind(word: Column) -> Column:
     """The template token: the mark of a placeholder, else the word."""
     return F.when(word < "\u0005", F.left(word, F.lit(1))).otherwise(word)
@@ -76,24 +81,24 @@ def _windows(words: Column, size: Column | int) -> Column:
 
 def item_windows(items: DataFrame, window: int = WINDOW, literals: int = LITERALS) -> DataFrame:
     """(item, words, size, at, h): the windows of the items that have enough plain tokens."""
-    rows = items.select(F.coalesce(F.col("item_id").cast("long"), F.lit(_NULL_ID)).alias("item"), words_of(F.col("text").cast("string")).alias("words"))
+    rows = items.select(_key("item_id").alias("item"), words_of(F.col("text").cast("string")).alias("words"))
     rows = rows.where(F.size("words") > 0).withColumn("size", F.least(F.size("words"), F.lit(window)))
     rows = rows.select("item", "words", "size", F.posexplode(_windows(F.col("words"), F.col("size"))).alias("at", "h"))
     plain = F.size(F.filter(F.slice("words", F.col("at") + 1, F.col("size")), lambda w: w >= "\u0005"))
     return rows.where(plain >= F.least(F.lit(literals), F.col("size")))
 
 
-def leaks(docs: DataFrame, items: DataFrame, window: int = WINDOW, coverage: float = COVERAGE, literals: int = LITERALS, broadcast_windows: int = BROADCAST) -> DataFrame:
-    """doc_id, item_id, n_tokens (of the item), n_covered and first_word (of the document) of every leak."""
+def _found(docs: DataFrame, items: DataFrame, window: int, coverage: float, literals: int, broadcast_windows: int) -> DataFrame:
+    """The leaks with the keys of their document and item, doc and item."""
     found = stored(item_windows(items, window, literals), "items")
     sizes = sorted(r[0] for r in found.select("size").distinct().collect())  # at most ``window`` of them
     keys = found.select("h", "item", "at")
     small = found.count() <= broadcast_windows
-    rows = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(_NULL_ID)).alias("doc"), F.col("text").cast("string").alias("text"))
+    rows = docs.select(_key("doc_id").alias("doc"), F.col("text").cast("string").alias("text"))
     words = rows.select("doc", words_of(F.col("text")).alias("words"))
     windows = [_windows(F.col("words"), n) for n in sizes]
     if not windows:
-        return rows.where("false").select(F.col("doc").alias("doc_id"), F.lit(0).cast("long").alias("item_id"), F.lit(0).alias("n_tokens"), F.lit(0).alias("n_covered"), F.lit(0).alias("first_word"))
+        return rows.where("false").select("doc", F.col("doc").alias("item"), F.lit(0).alias("n_tokens"), F.lit(0).alias("n_covered"), F.lit(0).alias("first_word"))
     hits = None
     for w in windows:
         part = words.select("doc", F.posexplode(w).alias("pos", "h")).join(F.broadcast(keys) if small else keys, "h")
@@ -116,11 +121,16 @@ def leaks(docs: DataFrame, items: DataFrame, window: int = WINDOW, coverage: flo
     steady = (F.size(F.array_distinct("slots.a")) == F.size("slots")) & (F.size(F.array_distinct("slots.b")) == F.size("slots"))
     sure = pairs.where(steady).groupBy("doc", "item").agg(F.array_distinct(F.flatten(F.collect_list("same"))).alias("same"), F.first(n).alias("n_tokens"), F.min("shift").alias("shift"))
     sure = sure.withColumn("n_covered", F.size("same")).where((F.col("n_covered") >= coverage * F.col("n_tokens")) & (F.col("n_covered") >= F.least(F.lit(window), F.col("n_tokens"))))
-    name = lambda c, to: F.when(F.col(c) != _NULL_ID, F.col(c)).alias(to)
-    return sure.select(name("doc", "doc_id"), name("item", "item_id"), "n_tokens", "n_covered", F.greatest("shift", F.lit(0)).alias("first_word"))
+    return sure.select("doc", "item", "n_tokens", "n_covered", F.greatest("shift", F.lit(0)).alias("first_word"))
+
+
+def leaks(docs: DataFrame, items: DataFrame, window: int = WINDOW, coverage: float = COVERAGE, literals: int = LITERALS, broadcast_windows: int = BROADCAST) -> DataFrame:
+    """doc_id, item_id, n_tokens (of the item), n_covered and first_word (of the document) of every leak."""
+    found = _found(docs, items, window, coverage, literals, broadcast_windows)
+    return found.select(F.col("doc.id").alias("doc_id"), F.col("item.id").alias("item_id"), "n_tokens", "n_covered", "first_word")
 
 
-def decontaminated(docs: DataFrame, items: DataFrame, **options) -> DataFrame:
+def decontaminated(docs: DataFrame, items: DataFrame, window: int = WINDOW, coverage: float = COVERAGE, literals: int = LITERALS, broadcast_windows: int = BROADCAST) -> DataFrame:
     """The rows of ``docs`` that hold no leak."""
-    bad = leaks(docs, items, **options).select("doc_id").distinct()
-    return docs.join(bad.withColumnRenamed("doc_id", "bad_id"), docs["doc_id"].cast("long").eqNullSafe(F.col("bad_id")), "left_anti")
+    bad = _found(docs, items, window, coverage, literals, broadcast_windows).select(F.col("doc").alias("bad")).distinct()
+    return docs.join(bad, _key("doc_id") == bad["bad"], "left_anti")

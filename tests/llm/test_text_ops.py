@@ -209,6 +209,17 @@ def test_leaks(spark, none):
     assert decontam.leaks(none, items).count() == 0 and decontam.leaks(docs, items.where("false")).count() == 0
 
 
+def test_leaks_of_rows_that_share_an_id(spark):
+    texts, clean = [prose(25) for _ in range(6)], [prose(40) for _ in range(3)]
+    items = spark.createDataFrame([(k, t) for k, t in zip([None, None, None, 5, 5, 6], texts, strict=True)], "item_id long, text string")
+    rows = [(i, texts[i]) for i in range(6)] + [(None, texts[0]), (None, f"{texts[3]} {clean[0]}"), (None, clean[1]), (1, clean[2])]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    want = [(0, None), (1, None), (2, None), (3, 5), (4, 5), (5, 6), (None, None), (None, 5)]
+    for broadcast in (500_000, 0):
+        assert sorted([(r.doc_id, r.item_id) for r in decontam.leaks(docs, items, broadcast_windows=broadcast).collect()], key=str) == sorted(want, key=str)
+    assert sorted(r.text for r in decontam.decontaminated(docs, items).collect()) == sorted(clean[1:])
+
+
 def test_leaks_run_without_python(spark):
     plan = queries.queries()["op1_decontamination"](spark, SF)._jdf.queryExecution().executedPlan().toString()
     assert not re.search("Python|Arrow|Pandas", plan)
