@@ -106,8 +106,8 @@ class Mix:
     def __init__(self, docs: DataFrame, block: int = BLOCK, shard: int = SHARD, seed: int = SEED, weights: tuple[int, ...] = (1, 2, 3), most: float = 3.0):
         spark = self.spark = ship(docs.sparkSession)
         self.block, self.shard, self.seed = block, shard, seed
-        sized = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("source").cast("string").alias("source"), n_words(F.col("text").cast("string")).alias("size"))
-        sized = stored(sized, "sizes")
+        sized = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("source").cast("string").alias("source"), n_words(F.col("text").cast("string")).alias("size"), F.xxhash64(F.col("text").cast("string")).alias("text"))
+        sized = self.sized = stored(sized, "sizes")
         per = [(r.source, r.n or 0) for r in sized.groupBy("source").agg(F.sum("size").alias("n")).collect()]
         self.targets = targets(per, weights, most)
         n_docs = sized.count()
@@ -124,10 +124,10 @@ class Mix:
         sums = rows.groupBy("sid", "group").agg(F.sum("size").alias("n"))
         before = Window.partitionBy("sid").orderBy("group").rowsBetween(Window.unboundedPreceding, -1)
         sums = sums.select("sid", "group", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("base"))
-        inside = Window.partitionBy("sid", "group").orderBy("doc_id", "size").rowsBetween(Window.unboundedPreceding, -1)
+        inside = Window.partitionBy("sid", "group").orderBy("doc_id", "size", "text").rowsBetween(Window.unboundedPreceding, -1)
         rows = rows.withColumn("at", F.coalesce(F.sum("size").over(inside), F.lit(0))).join(sums, ["sid", "group"])
-        #: doc_id, source, size, source_size, target, sid and the document's first word in its source's stream
-        self.documents = rows.select("doc_id", "source", "size", "source_size", "target", "sid", (F.col("base") + F.col("at")).alias("offset"))
+        #: doc_id, source, size, source_size, target, sid, a hash of the text and the document's first word in its source's stream
+        self.documents = rows.select("doc_id", "source", "size", "source_size", "target", "sid", "text", (F.col("base") + F.col("at")).alias("offset"))
 
     def slots(self) -> DataFrame:
         """shard, sid, pass and block of every slot of the output, and its place in the shard.
@@ -160,11 +160,11 @@ class Mix:
             before += got
 
     def pieces(self) -> DataFrame:
-        """doc_id, sid, block, and which words of the document (from, to) the block holds."""
+        """doc_id, source and text hash, sid, block, offset, and which words of the document (from, to) the block holds."""
         b = self.block
         spans = self.documents.where("size > 0").withColumn("block", F.explode(F.sequence(F.expr(f"offset div {b}"), F.expr(f"(offset + size - 1) div {b}"))))
         low, high = F.greatest(F.col("block") * b, F.col("offset")), F.least((F.col("block") + 1) * b, F.col("offset") + F.col("size"))
-        return spans.select("doc_id", "sid", "block", "offset", (low - F.col("offset")).alias("from"), (high - F.col("offset")).alias("to"))
+        return spans.select("doc_id", "source", "text", "sid", "block", "offset", (low - F.col("offset")).alias("from"), (high - F.col("offset")).alias("to"))
 
     def taken(self) -> DataFrame:
         """doc_id, size, source_size, target and taken of every document."""
@@ -182,20 +182,29 @@ def taken_words(docs: DataFrame, **options) -> DataFrame:
 def mixed_blocks(docs: DataFrame, **options) -> DataFrame:
     """The mix itself: shard, place, sid, block and doc_id, from, to of the pieces that each slot holds, by a join on the block."""
     plan = Mix(docs, **options)
-    return plan.slots().hint("merge").join(plan.pieces().drop("offset"), ["sid", "block"])
+    return plan.slots().hint("merge").join(plan.pieces().drop("offset", "source", "text"), ["sid", "block"])
 
 
 def mixed_documents(docs: DataFrame, **options) -> DataFrame:
     """The columns of ``docs``: every document once for each pass that takes words of it, with the words taken.
 
     A pass that takes all of its words leaves the text as it is, else those taken are
-    joined by one space; ``n_chars`` is set anew where it is a column.
+    joined by one space; ``n_chars`` is set anew where it is a column. Rows of equal doc_id
+    keep their own cuts; those of equal source and text too are numbered on both sides.
     """
     plan = Mix(docs, **options)
     pieces = plan.pieces().join(plan.slots().select("sid", "block", "pass").hint("merge"), ["sid", "block"])
-    cut = pieces.groupBy("doc_id", "pass").agg(F.sort_array(F.collect_list(F.struct("from", "to"))).alias("cuts"))
-    spans = cut.select("doc_id", "pass", F.col("cuts.from").alias("cut_from"), F.col("cuts.to").alias("cut_to"))
-    rows = docs.join(spans.withColumnRenamed("doc_id", "cut_id"), docs["doc_id"].eqNullSafe(F.col("cut_id")))
+    cut = pieces.groupBy("doc_id", "source", "text", "sid", "offset", "pass").agg(F.sort_array(F.collect_list(F.struct("from", "to"))).alias("cuts"))
+    row = ["doc_id", "source", "text"]
+    keyed = docs.withColumn("mix_row", F.struct(F.col("doc_id").cast("long").alias("doc_id"), F.col("source").cast("string").alias("source"), F.xxhash64(F.col("text").cast("string")).alias("text")))
+    nth, number = F.lit(1), F.lit(1)
+    if not plan.sized.where("size > 0").groupBy(*row).count().where("count > 1").isEmpty():
+        nth = F.dense_rank().over(Window.partitionBy(*row).orderBy("offset"))
+        others = [c for c, t in docs.dtypes if c not in row and "map<" not in t]
+        number = F.row_number().over(Window.partitionBy("mix_row").orderBy(F.lit(0), *others))
+    spans = cut.select(F.struct(*row).alias("cut_row"), nth.alias("cut_nth"), "pass", F.col("cuts.from").alias("cut_from"), F.col("cuts.to").alias("cut_to"))
+    keyed = keyed.withColumn("mix_nth", number)
+    rows = keyed.join(spans, (keyed["mix_row"] == spans["cut_row"]) & (keyed["mix_nth"] == spans["cut_nth"]))
     at = docs.columns.index("text")
     names = [f"c{i}" for i in range(len(docs.columns))]
     rows = rows.select(*[docs[c].alias(n) for c, n in zip(docs.columns, names, strict=True)], "cut_from", "cut_to")

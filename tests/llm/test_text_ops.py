@@ -261,3 +261,20 @@ def test_mixed_documents_hold_what_was_taken(docs):
         got[r.doc_id] += len(WORD.findall(r.text))
         assert r.n_chars == len(r.text) and r.id == "x"
     assert got == Counter({r.doc_id: r.taken for r in mixing.taken_words(docs, block=16).collect() if r.taken})
+
+
+def test_mixed_documents_of_rows_that_share_an_id(spark):
+    # the texts tell which row they come from: text k has words of its own
+    texts = [" ".join(f"t{k}x{j}" for j in range(n)) for k, n in enumerate((90, 40, 25, 70, 33, 33))]
+    rows = [(None, texts[0], "a", 1), (None, texts[1], "a", 2), (7, texts[2], "a", 3), (7, texts[3], "a", 4), (7, texts[3], "a", 5), (7, texts[4], "b", 6), (None, texts[4], "b", 7), (7, texts[5], "b", 8)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string, n int")
+    parts = mixing.mixed_blocks(docs, block=16).collect()
+    want, got = Counter(), Counter()
+    for r in mixing.taken_words(docs, block=16).collect():
+        want[r.doc_id, r.size] += r.taken
+    text_of = {n: t for _, t, _, n in rows}
+    for r in mixing.mixed_documents(docs, block=16).collect():
+        words = r.text.split()
+        assert len(set(words)) == len(words) and set(words) <= set(text_of[r.n].split())
+        got[r.doc_id, len(text_of[r.n].split())] += len(words)
+    assert got == Counter({k: v for k, v in want.items() if v}) and sum(got.values()) == sum(r["to"] - r["from"] for r in parts)
