@@ -109,12 +109,12 @@ def repeated_windows(docs: DataFrame, length: int = 50, without: DataFrame | Non
     return long.join(first, ["one", "two"]).where(F.col("id") > F.col("low")).select("id", "start")
 
 
-def longest_repeats(docs: DataFrame, length: int = 50, levels: int = 8) -> DataFrame:
+def longest_repeats(docs: DataFrame, length: int = 50) -> DataFrame:
     """(doc_id, longest): the longest of the lengths ``length * 2**i`` at which the document shares a window."""
     held: list[DataFrame] = []
     at = stored(_both_sides(docs, length), "level")
-    for level in range(levels):
-        size = length << level
+    size = length
+    while True:
         held.append(at.select("doc_id", F.lit(size).alias("longest")).distinct())
         right = at.select("doc_id", (F.col("start") - size).alias("start"), F.col("one").alias("one_b"), F.col("two").alias("two_b"))
         pairs = at.join(right, ["doc_id", "start"]).select("doc_id", "start", F.xxhash64("one", "one_b").alias("one"), F.xxhash64("two_b", "two").alias("two"))
@@ -122,6 +122,7 @@ def longest_repeats(docs: DataFrame, length: int = 50, levels: int = 8) -> DataF
         at = stored(pairs.join(again.select("one", "two"), ["one", "two"], "left_semi"), "level")
         if at.isEmpty():
             break
+        size *= 2
     out = held[0]
     for more in held[1:]:
         out = out.unionByName(more)

@@ -86,6 +86,12 @@ def test_longest_repeats(spark):
     assert {r.doc_id: r.longest for r in got.collect()} == {1: 40, 2: 40}
 
 
+def test_longest_repeats_of_many_levels(spark):
+    text = " ".join(f"u{i}" for i in range(520))  # nine levels from 2 words to 512
+    got = substring.longest_repeats(spark.createDataFrame([(1, text), (2, text)], "doc_id long, text string"), 2)
+    assert {r.doc_id: r.longest for r in got.collect()} == {1: 512, 2: 512}
+
+
 def brute_classes(rows):
     def grams(t):
         x = WORD.findall(t)
