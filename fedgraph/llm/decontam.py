@@ -5,11 +5,12 @@ punctuation around it, but a number is ``<num>``, a unit right after a number is
 a capitalised word inside a sentence is ``<name>``. Windows of ``window``
 template tokens of the items are hash-joined with those of all documents. Hits of one
 document and item at one distance (document position less item position) are
-one alignment. An alignment counts if its slots are consistent: where the template has a placeholder, one
+one alignment. Its runs, the longest stretches of equal template tokens, as long as a window at least and with as many plain
+tokens, are judged one by one: a run counts if its slots are consistent, that is where the template has a placeholder, one
 value of the item always meets one value of the document and the reverse,
 so a question with new parameters is caught, and text that merely has
-numbers and names in the same places is not. A pair is a leak if its alignments
-cover ``coverage`` of the item's tokens.
+numbers and names in the same places is not. What lies outside the runs has no say: a document that goes on in its own
+words after half of an item has leaked that half. A pair is a leak if its runs cover ``coverage`` of the item's tokens.
 
 Windows of placeholders alone tell nothing and are left out (``literals``
 plain tokens are asked for). An item shorter than ``window`` is one window of its own
@@ -96,13 +97,11 @@ def _found(docs: DataFrame, items: DataFrame, window: int, coverage: float, lite
     small = found.count() <= broadcast_windows
     rows = docs.select(_key("doc_id").alias("doc"), F.col("text").cast("string").alias("text"))
     words = rows.select("doc", words_of(F.col("text")).alias("words"))
-    windows = [_windows(F.col("words"), n) for n in sizes]
-    if not windows:
+    if not sizes:
         return rows.where("false").select("doc", F.col("doc").alias("item"), F.lit(0).alias("n_tokens"), F.lit(0).alias("n_covered"), F.lit(0).alias("first_word"))
-    hits = None
-    for w in windows:
-        part = words.select("doc", F.posexplode(w).alias("pos", "h")).join(F.broadcast(keys) if small else keys, "h")
-        hits = part if hits is None else hits.unionByName(part)
+    placed = lambda words, n: F.transform(_windows(words, n), lambda h, pos: F.struct(pos.alias("pos"), h.alias("h")))
+    every = _let(F.col("words"), lambda words: F.concat(*(placed(words, n) for n in sizes)))
+    hits = words.select("doc", F.inline(every)).join(F.broadcast(keys) if small else keys, "h")
     shifts = hits.select("doc", "item", (F.col("pos") - F.col("at")).alias("shift")).distinct()
     per_doc = stored(shifts.groupBy("doc").agg(F.collect_list(F.struct("item", "shift")).alias("shifts")), "hits")
 
@@ -116,10 +115,15 @@ def _found(docs: DataFrame, items: DataFrame, window: int, coverage: float, lite
     n = F.size("item_words")
     other = lambda i: F.get("part", i + F.least(F.col("shift"), F.lit(0)))
     same = F.filter(F.sequence(F.lit(0), n - 1), lambda i: _kind(F.get("item_words", i)) == _kind(other(i)))
-    slots = F.transform(F.filter("same", lambda i: F.get("item_words", i) < "\u0005"), lambda i: F.struct(F.get("item_words", i).alias("a"), other(i).alias("b")))
-    pairs = pairs.withColumn("same", same).withColumn("slots", F.array_distinct(slots))
-    steady = (F.size(F.array_distinct("slots.a")) == F.size("slots")) & (F.size(F.array_distinct("slots.b")) == F.size("slots"))
-    sure = pairs.where(steady).groupBy("doc", "item").agg(F.array_distinct(F.flatten(F.collect_list("same"))).alias("same"), F.first(n).alias("n_tokens"), F.min("shift").alias("shift"))
+    least = F.least(F.lit(window), n)
+    begins = F.filter(F.sequence(F.lit(0), F.size("same") - 1), lambda k: (k == 0) | (F.get("same", k) - F.get("same", k - 1) > 1))
+    cut = lambda at: F.transform(at, lambda k, i: F.slice("same", k + 1, F.coalesce(F.get(at, i + 1), F.size("same")) - k))
+    plain = lambda run: F.size(F.filter(run, lambda i: F.get("item_words", i) >= "\u0005"))
+    runs = F.filter(_let(begins, cut), lambda run: (F.size(run) >= least) & (plain(run) >= F.least(F.lit(literals), n)))
+    slots = lambda run: F.array_distinct(F.transform(F.filter(run, lambda i: F.get("item_words", i) < "\u0005"), lambda i: F.struct(F.get("item_words", i).alias("a"), other(i).alias("b"))))
+    steady = lambda x: (F.size(F.array_distinct(x["a"])) == F.size(x)) & (F.size(F.array_distinct(x["b"])) == F.size(x))
+    pairs = pairs.withColumn("same", same).where(F.size("same") > 0).withColumn("same", F.flatten(F.filter(runs, lambda run: _let(slots(run), steady))))
+    sure = pairs.where(F.size("same") > 0).groupBy("doc", "item").agg(F.array_distinct(F.flatten(F.collect_list("same"))).alias("same"), F.first(n).alias("n_tokens"), F.min("shift").alias("shift"))
     sure = sure.withColumn("n_covered", F.size("same")).where((F.col("n_covered") >= coverage * F.col("n_tokens")) & (F.col("n_covered") >= F.least(F.lit(window), F.col("n_tokens"))))
     return sure.select("doc", "item", "n_tokens", "n_covered", F.greatest("shift", F.lit(0)).alias("first_word"))
 
