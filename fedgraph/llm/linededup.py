@@ -2,7 +2,7 @@
 
 Each three consecutive lines of a text are a window. Of the windows that occur more than once
 in the whole table, all but the first occurrence, by (doc_id, line), are
-removed: the lines that they cover are merged and taken out. What repeats is
+removed: the lines that they cover are merged into ranges and taken out. What repeats is
 judged on the input, not on what is left.
 
 A window's key is 128 bits of its three lines. Windows are few, about one a line, so they are
@@ -18,7 +18,7 @@ lines that any of them would lose, as they can't be told apart; further columns
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 _NULL_ID = -(2**63)
@@ -40,14 +40,21 @@ def dedup_lines(docs: DataFrame, lines: int = 3) -> DataFrame:
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     rows = rows.withColumn("id", F.coalesce("doc_id", F.lit(_NULL_ID)))
     late = repeated_line_windows(rows, lines)
-    covered = late.select("id", F.explode(F.array(*(F.col("at") + i for i in range(lines)))).alias("line"))
-    gone = covered.groupBy("id").agg(F.collect_set("line").alias("gone"))
-    marked = rows.join(gone, "id", "left").withColumn("lines", F.split("text", "\n"))
-    left = F.filter("lines", lambda x, i: ~F.array_contains("gone", i))
-    kept = F.when(F.col("gone").isNull(), F.col("text")).otherwise(F.array_join(left, "\n"))
+    starts = late.groupBy("id").agg(F.array_sort(F.collect_set("at")).alias("starts"))
+    marked = rows.join(starts, "id", "left").withColumn("lines", F.split("text", "\n"))
+    marked = marked.withColumn("starts", F.filter("starts", lambda at: at < F.size("lines")))  # rows of one id may differ in length
+    kept = F.when(F.size("starts") > 0, F.array_join(F.flatten(_between("lines", "starts", lines)), "\n")).otherwise(F.col("text"))
     n = F.when(F.col("text").isNull(), 0).otherwise(F.size("lines")).cast("long")
-    out = F.when(F.col("gone").isNull(), 0).otherwise(F.size(F.array_intersect("gone", F.sequence(F.lit(0), F.size("lines") - 1))))
-    return marked.select("doc_id", n.alias("n_lines"), F.coalesce(out, F.lit(0)).cast("long").alias("n_removed"), kept.alias("kept"))
+    ends = F.transform("starts", lambda at, i: F.least(F.coalesce(F.get("starts", i + 1), F.size("lines")), at + lines, F.size("lines")) - at)
+    out = F.coalesce(F.aggregate(ends, F.lit(0), lambda a, b: a + b), F.lit(0)).cast("long")
+    return marked.select("doc_id", n.alias("n_lines"), out.alias("n_removed"), kept.alias("kept"))
+
+
+def _between(items: str, starts: str, span: int) -> Column:
+    """The stretches of ``items`` outside the windows of ``span`` items at the sorted ``starts``; one pass over both."""
+    first = F.slice(items, 1, F.get(starts, F.lit(0)))
+    after = lambda at, i: F.slice(items, at + span + 1, F.greatest(F.coalesce(F.get(starts, i + 1), F.size(items)) - at - span, F.lit(0)))
+    return F.concat(F.array(first), F.transform(starts, after))
 
 
 ORACLE = r"""
