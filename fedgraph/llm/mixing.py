@@ -3,9 +3,8 @@
 The words of each source, its documents in a pseudorandom order, are one stream
 that is cut into blocks of ``block`` words. A target in words becomes a quota of
 blocks. Output shards of ``shard`` slots draw how many slots each source gets
-from a multinomial with the sources' remaining quotas as weights (a draw beyond
-a quota is drawn again), so each shard mixes all sources and the totals come out
-at the quotas. The j-th slot of a source takes block ``p(j mod B)`` of its B
+from a multinomial with the quotas as weights, given that all shards together use them up,
+so each shard mixes all sources and the totals come out at the quotas; each shard's draw is made by the task that fills it. The j-th slot of a source takes block ``p(j mod B)`` of its B
 blocks, ``p`` a pseudorandom permutation of their numbers for each pass
 ``j div B``; slots and blocks meet in a join on (source, block).
 
@@ -14,8 +13,9 @@ bits, repeated until the result is below B; so no list of numbers is shuffled or
 held.
 
 Offsets of documents in the streams come from two sums: documents are dealt by a
-hash into about sqrt(n) groups, summed up in each (source, group), and the groups
-in each source. Neither a task nor a group holds a source.
+hash of id and text into about sqrt(n) groups, summed up in each (source, group), and the groups
+in each source. Rows equal in id, source and text are one row with a number until they have their offsets, so neither a
+task nor a group holds a source or all copies of a row.
 
 Targets: sources by code point, null last, have weights 1, 2, 3, 1, 2, 3, ... and
 share all words; a target stops at ``most`` times its source's size, and the excess is
@@ -69,19 +69,43 @@ def targets(sizes: list[tuple[str | None, int]], weights: tuple[int, ...] = (1,
     return fixed
 
 
+def _split(counts: np.ndarray, n: int, rng: np.random.Generator) -> np.ndarray:
+    """How many of each kind are among ``n`` drawn from ``counts`` without putting back (near 2^30 and over by its normal limit)."""
+    out, left = np.zeros(len(counts), np.int64), int(counts.sum())
+    for i, c in enumerate(int(x) for x in counts):
+        rest = left - c
+        if left < 10**9:
+            got = int(rng.hypergeometric(c, rest, n)) if c and n else 0
+        else:
+            mean = n * (c / left)
+            got = round(rng.normal(mean, (mean * (rest / left) * ((left - n) / (left - 1))) ** 0.5))
+            got = min(max(got, n - rest, 0), c, n)
+        out[i], n, left = got, n - got, rest
+    return out
+
+
+def shard_counts(quota: np.ndarray, shard: int, number: int, seed: int) -> tuple[np.ndarray, np.ndarray]:
+    """Slots of each source in output shard ``number``, and in all before it.
+
+    Multinomial draws of all shards, given that they use up the quotas, are split in halves from the top: a node of
+    that tree has a generator of its own, so each shard finds its counts alone, in as many steps as the tree has levels.
+    """
+    counts, before = quota.astype(np.int64), np.zeros(len(quota), np.int64)
+    low, high = 0, -(-int(counts.sum()) // shard)
+    while high - low > 1:
+        middle = (low + high) // 2
+        first = _split(counts, (middle - low) * shard, np.random.Generator(np.random.PCG64([seed, low, high])))
+        if number < middle:
+            counts, high = first, middle
+        else:
+            counts, before, low = counts - first, before + first, middle
+    return counts, before
+
+
 def draw_shards(quota: np.ndarray, shard: int, seed: int) -> Iterator[np.ndarray]:
     """Slots of each source in one output shard after another, until the quotas are used up."""
-    left, number = quota.astype(np.int64).copy(), 0
-    while left.sum():
-        rng = np.random.Generator(np.random.PCG64([seed, number]))
-        slots, got = min(shard, int(left.sum())), np.zeros(len(left), np.int64)
-        while slots:
-            more = rng.multinomial(slots, (left - got) / (left - got).sum())
-            got = np.minimum(got + more, left)
-            slots = min(shard, int(left.sum())) - int(got.sum())
-        left -= got
-        number += 1
-        yield got
+    for number in range(-(-int(quota.sum()) // shard)):
+        yield shard_counts(quota, shard, number, seed)[0]
 
 
 def permuted(i: np.ndarray, size: np.ndarray, key: np.ndarray) -> np.ndarray:
@@ -119,13 +143,15 @@ class Mix:
         self.sources = rows
         table = spark.createDataFrame(rows, "sid int, source string, source_size long, target double, blocks long, quota long")
         groups = max(1, round(max(n_docs, 1) ** 0.5))
-        rows = sized.join(F.broadcast(table.select("sid", "source", "source_size", "target")), sized.source.eqNullSafe(table.source)).drop(table.source)
-        rows = rows.withColumn("group", F.pmod(F.xxhash64("doc_id", F.lit(seed)), F.lit(groups)))
-        sums = rows.groupBy("sid", "group").agg(F.sum("size").alias("n"))
+        alike = sized.groupBy("doc_id", "source", "size", "text").agg(F.count("*").alias("copies"))
+        rows = alike.join(F.broadcast(table.select("sid", "source", "source_size", "target")), alike.source.eqNullSafe(table.source)).drop(table.source)
+        rows = rows.withColumn("group", F.pmod(F.xxhash64("doc_id", "text", F.lit(seed)), F.lit(groups)))
+        sums = rows.groupBy("sid", "group").agg(F.sum(F.col("size") * F.col("copies")).alias("n"))
         before = Window.partitionBy("sid").orderBy("group").rowsBetween(Window.unboundedPreceding, -1)
         sums = sums.select("sid", "group", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("base"))
         inside = Window.partitionBy("sid", "group").orderBy("doc_id", "size", "text").rowsBetween(Window.unboundedPreceding, -1)
-        rows = rows.withColumn("at", F.coalesce(F.sum("size").over(inside), F.lit(0))).join(sums, ["sid", "group"])
+        rows = rows.withColumn("at", F.coalesce(F.sum(F.col("size") * F.col("copies")).over(inside), F.lit(0))).join(sums, ["sid", "group"])
+        rows = rows.withColumn("copy", F.explode(F.sequence(F.lit(0).cast("long"), F.col("copies") - 1))).withColumn("at", F.col("at") + F.col("copy") * F.col("size"))
         #: doc_id, source, size, source_size, target, sid, a hash of the text and the document's first word in its source's stream
         self.documents = rows.select("doc_id", "source", "size", "source_size", "target", "sid", "text", (F.col("base") + F.col("at")).alias("offset"))
 
@@ -134,30 +160,23 @@ class Mix:
 
         Their number grows with the corpus, though the runs that they come from are few: joins with them are hinted to sort, lest they be broadcast.
         """
-        counts = ((h, sid, int(before), int(n)) for h, sid, before, n in self._runs())
-        blocks = {r[0]: r[4] for r in self.sources}
-        schema = "shard long, sid int, before long, n long"
-        runs = self.spark.createDataFrame(pa.Table.from_pylist([dict(zip(("shard", "sid", "before", "n"), c, strict=True)) for c in counts], pa.schema([("shard", pa.int64()), ("sid", pa.int32()), ("before", pa.int64()), ("n", pa.int64())])), schema)
-        seed = self.seed
+        blocks, quota = (np.array([r[i] for r in self.sources], np.int64) for i in (4, 5))
+        seed, shard = self.seed, self.shard
 
         def place(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for batch in batches:
-                for h, sid, before, n in zip(*(batch.column(c).to_pylist() for c in range(4)), strict=True):
-                    j = np.arange(before, before + n)
-                    size = np.full(n, blocks[sid])
+                for h in batch.column(0).to_pylist():
+                    counts, before = shard_counts(quota, shard, h, seed)
+                    sid = np.repeat(np.arange(len(counts)), counts)
+                    j = np.arange(len(sid)) - np.repeat(np.cumsum(counts) - counts, counts) + before[sid]
                     turn = j // blocks[sid]
-                    key = mix(mix(np.uint64(seed) + np.full(n, sid, np.uint64) * np.uint64(1 << 32)) + turn.astype(np.uint64))
-                    at = permuted(j % blocks[sid], size, key)
-                    yield pa.RecordBatch.from_arrays([pa.array(np.full(n, h)), pa.array(np.full(n, sid, np.int32)), pa.array(turn), pa.array(at), pa.array(mix(key ^ j.astype(np.uint64)).view(np.int64))], ["shard", "sid", "pass", "block", "place"])
-
-        return runs.repartition(max(1, self.spark.sparkContext.defaultParallelism), "shard", "sid").mapInArrow(place, "shard long, sid int, pass long, block long, place long")
-
-    def _runs(self) -> Iterator[tuple[int, int, int, int]]:
-        before = np.zeros(len(self.sources), np.int64)
-        for h, got in enumerate(draw_shards(np.array([r[5] for r in self.sources]), self.shard, self.seed)):
-            for sid in np.flatnonzero(got):
-                yield h, int(sid), before[sid], got[sid]
-            before += got
+                    key = mix(mix(np.uint64(seed) + sid.astype(np.uint64) * np.uint64(1 << 32)) + turn.astype(np.uint64))
+                    at = permuted(j % blocks[sid], blocks[sid], key)
+                    yield pa.RecordBatch.from_arrays([pa.array(np.full(len(sid), h)), pa.array(sid.astype(np.int32)), pa.array(turn), pa.array(at), pa.array(mix(key ^ j.astype(np.uint64)).view(np.int64))], ["shard", "sid", "pass", "block", "place"])
+
+        n = -(-int(quota.sum()) // shard)
+        shards = self.spark.range(0, n, 1, max(1, min(n, 4 * self.spark.sparkContext.defaultParallelism)))
+        return shards.mapInArrow(place, "shard long, sid int, pass long, block long, place long")
 
     def pieces(self) -> DataFrame:
         """doc_id, source and text hash, sid, block, offset, and which words of the document (from, to) the block holds."""
