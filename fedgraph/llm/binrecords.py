@@ -226,7 +226,8 @@ def read_records(manifest: DataFrame) -> DataFrame:
                         rows = []
                 yield _table(rows, names)
 
-    spread = shards.select("shard", "start").repartition(F.col("shard"))
+    # a number of partitions is given, lest they be merged to one for their few bytes: a row stands for a file
+    spread = shards.select("shard", "start").repartition(max(1, min(manifest.count(), 20_000)), "shard")
     return spread.mapInArrow(read, "doc_id long, start long, n_tokens long, ids_crc32 long")
 
 
