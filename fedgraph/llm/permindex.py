@@ -13,9 +13,10 @@ ids, one more than a query can ask for, so ever so many copies of a vector weigh
 one. Lists are dealt in pieces: an entry goes to a shard by its hash, every query to all shards,
 each shard gives its own best, and the best of those remain. A shard is searched in blocks of queries.
 
-The candidates to rerank are a share of each shard: vectors spread evenly over a
-sphere of many dimensions, as in the tests, need that (a tenth for a recall of
-0.9); clustered ones do with a far smaller ``share``.
+The candidates to rerank are one share of each shard at every size of the table. Vectors spread evenly over a
+sphere of many dimensions, as in the tests, need some hundredths for a recall of 0.9; clustered ones do with a
+smaller ``share``. Sending a query only to the lists' own machines would save little on such vectors: the lists of a
+quarter of the pivots, with each vector in two, hold 0.93 of the true neighbours and 0.42 of all vectors.
 
 Defined cases: null, zero and non-finite vectors, and those of another length than most,
 take no part; fewer candidates than asked for give fewer rows; ties go to the
@@ -34,8 +35,8 @@ from pyspark.sql import functions as F
 
 from .shared import ship, stored
 
-PIVOTS, RANKS, SHARE, LEAST = 256, 64, 0.2, 500
-_SHARD, _BLOCK = 4096, 1024
+PIVOTS, RANKS, SHARE = 384, 96, 0.09
+_SHARD, _BLOCK = 8192, 8192
 
 
 def entries(vectors: DataFrame, keep: int) -> DataFrame:
@@ -67,7 +68,11 @@ def permutations(unit: np.ndarray, pivots: np.ndarray, ranks: int) -> np.ndarray
 def build_index(found: DataFrame, pivots: int = PIVOTS, ranks: int = RANKS) -> DataFrame:
     """The entries with ``perm``, their nearest pivots in order; stored."""
     spark = ship(found.sparkSession)
-    sample = found.select("vector").orderBy(F.xxhash64("k1", F.lit("pivot")), "k1", "k2").limit(pivots).toArrow()["vector"]
+    drawn = found.withColumn("draw", F.pmod(F.xxhash64("k1", F.lit("pivot")), F.lit(1 << 30)))
+    n = found.count()
+    few = drawn.where(F.col("draw") < (1 << 30) * min(1.0, (2 * pivots + 100) / max(n, 1)))  # twice as many, so hardly ever too few
+    drawn = few if few.count() >= min(pivots, n) else drawn
+    sample = drawn.select("vector", "draw", "k1", "k2").orderBy("draw", "k1", "k2").limit(pivots).toArrow()["vector"]
     points = _matrix(sample.combine_chunks()) if len(sample) else np.zeros((1, 1))
     points /= np.linalg.norm(points, axis=1, keepdims=True).clip(1e-300)
     shared = spark.sparkContext.broadcast(points)
@@ -82,14 +87,14 @@ def build_index(found: DataFrame, pivots: int = PIVOTS, ranks: int = RANKS) -> D
     return stored(found.mapInArrow(run, "k1 long, k2 long, vector array<double>, ids array<long>, perm array<short>"), "index")
 
 
-def search_shard(perm: np.ndarray, v: np.ndarray, q_perm: np.ndarray, q: np.ndarray, share: float, least: int, keep: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+def search_shard(perm: np.ndarray, v: np.ndarray, q_perm: np.ndarray, q: np.ndarray, share: float, keep: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
     """For each query (numbers, scores) of the best ``keep`` entries, and ties with the last, by inverted files and exact cosine."""
     n, ranks = perm.shape
     order = np.argsort(perm.ravel(), kind="stable")
     lists = np.searchsorted(perm.ravel()[order], np.arange(int(max(perm.max(), q_perm.max())) + 2))
     entry, rank = (order // ranks).astype(np.int32), (order % ranks).astype(np.int32)
     norms = np.sqrt((v * v).sum(axis=1))
-    want = min(n, max(least, int(np.ceil(share * n))))
+    want = min(n, max(keep, int(np.ceil(share * n))))
     for p, x in zip(q_perm, q, strict=True):
         spans = [slice(lists[k], lists[k + 1]) for k in p]
         own = np.repeat(np.arange(ranks), [s.stop - s.start for s in spans])
@@ -102,15 +107,17 @@ def search_shard(perm: np.ndarray, v: np.ndarray, q_perm: np.ndarray, q: np.ndar
         yield some[best], score[best]
 
 
-def nearest(vectors: DataFrame, is_query: Column, k: int = 5, pivots: int = PIVOTS, ranks: int = RANKS, share: float = SHARE, least: int = LEAST) -> DataFrame:
+def nearest(vectors: DataFrame, is_query: Column, k: int = 5, pivots: int = PIVOTS, ranks: int = RANKS, share: float = SHARE) -> DataFrame:
     """query_id, rank (from 1), vec_id and score of the ``k`` nearest of every row for which ``is_query`` holds."""
     keep = k + 1
-    index = build_index(entries(vectors, keep), pivots, ranks)
+    spark = vectors.sparkSession
+    index = build_index(stored(entries(vectors, keep), "entries"), pivots, ranks)
     asked = vectors.where(is_query).select(F.col("vec_id").cast("long").alias("query_id"), F.col("embedding").cast("array<double>").alias("vector")).where(F.col("vector").isNotNull() & F.col("query_id").isNotNull()).distinct()
     asked = asked.select("query_id", F.xxhash64("vector").alias("k1"), F.xxhash64("vector", F.lit(1)).alias("k2"))
     asks = index.join(asked.select("k1", "k2").distinct(), ["k1", "k2"], "left_semi")
     n, m = index.count(), asks.count()
-    shards, blocks = max(1, -(-n // _SHARD)), max(1, -(-m // _BLOCK))
+    tasks = spark.sparkContext.defaultParallelism  # smaller shards, if they would leave cores idle
+    shards, blocks = max(1, -(-n // _SHARD), min(2 * tasks, n // 1024)), max(1, -(-m // _BLOCK))
     each = lambda c: F.explode(F.sequence(F.lit(0), F.lit(c - 1)))
     base = index.select(F.pmod("k1", F.lit(shards)).cast("int").alias("shard"), each(blocks).alias("block"), F.lit(False).alias("asks"), "k1", "k2", "vector", "ids", "perm")
     asks = asks.select(each(shards).alias("shard"), F.pmod("k2", F.lit(blocks)).cast("int").alias("block"), F.lit(True).alias("asks"), "k1", "k2", "vector", F.lit(None).cast("array<long>").alias("ids"), "perm")
@@ -121,7 +128,7 @@ def nearest(vectors: DataFrame, is_query: Column, k: int = 5, pivots: int = PIVO
         if len(one) and len(two):
             stack = lambda df, c: np.stack(df[c].to_numpy())
             ids = two.ids.to_numpy()
-            found = search_shard(stack(two, "perm"), stack(two, "vector"), stack(one, "perm"), stack(one, "vector"), share, least, keep)
+            found = search_shard(stack(two, "perm"), stack(two, "vector"), stack(one, "perm"), stack(one, "vector"), share, keep)
             for a, b, (at, score) in zip(one.k1, one.k2, found, strict=True):
                 rows = sorted((-s, i) for e, s in zip(at, score, strict=True) for i in ids[e])[:keep]
                 out += [(a, b, int(i), -float(s)) for s, i in rows]

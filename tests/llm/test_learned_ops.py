@@ -159,7 +159,7 @@ def test_nearest_edges(spark):
 def test_shard_search_prefers_low_footrule():
     perm = np.array([[0, 1, 2], [2, 1, 0], [0, 2, 1]], np.int16)
     v = np.eye(3)
-    (found,) = permindex.search_shard(perm, v, perm[:1], v[:1], 0.3, 1, 1)
+    (found,) = permindex.search_shard(perm, v, perm[:1], v[:1], 0.3, 1)
     assert found[0].tolist() == [0]
     assert permindex.permutations(np.eye(2), np.array([[1.0, 0], [0, 1]]), 2).tolist() == [[0, 1], [1, 0]]
     assert pa.array([1]).type == pa.int64()
