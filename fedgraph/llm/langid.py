@@ -7,13 +7,14 @@ word's ends marked) under smoothed counts, and Viterbi with a switching penalty
 words, so a short run of odd words doesn't change the language but a passage
 does. A document's language is the one with the most letters.
 
-The model is fitted on a bounded sample of labelled texts, ``sample`` of them at
-most in expectation, chosen by a hash of the text.
+The model is fitted on a bounded sample of labelled texts: ``sample`` of them in expectation, chosen by a hash of the
+id, and of these, in the order of another hash, ``sample_bytes`` of text. One task fits it; the driver holds the model
+alone, ``2**bits`` numbers a language.
 
-Words are runs of letters; digits, signs and white space separate them and are no
-evidence. Texts are cut into stretches of ``_STRETCH`` words whose transfers are
-worked out side by side, for every language at the start, and then chained: the
-result is that of one pass over the text, however long.
+Words are runs of letters by their Unicode category and of the marks on them; all else separates them and is no
+evidence. A word's script is that of its first letter, by the letter's Unicode name. Texts are cut into stretches of
+``_STRETCH`` words; those of longer texts are worked out side by side for every language at the start, chained, and
+gone through again with the start known: the result is that of one pass over the text, however long.
 
 Defined cases: ``und`` with score 0 for a null text and one without a letter, and
 for all if nothing was learned; null languages aren't learned; a word in a
@@ -23,8 +24,10 @@ language first in order; further columns are ignored.
 
 from __future__ import annotations
 
+import unicodedata
 from collections.abc import Iterator
 from dataclasses import dataclass
+from functools import cache
 
 import numpy as np
 import pyarrow as pa
@@ -32,23 +35,28 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .shared import ship
-from .words import mix, parts, text_bytes
-
-SAMPLE = 6_000
-_STRETCH, _PIECE = 256, 1 << 19
-#: Lead bytes of UTF-8 by script: Latin, Greek, Cyrillic, Hebrew and Arabic, Indic and other three-byte, CJK, the rest.
-_SCRIPT = np.full(256, 7, np.uint8)
-_SCRIPT[0x41:0x7B] = 0
-_SCRIPT[0xC3:0xCA] = 0
-_SCRIPT[0xCD:0xD0] = 1
-_SCRIPT[0xD0:0xD4] = 2
-_SCRIPT[0xD6:0xDC] = 3
-_SCRIPT[0xE0:0xE3] = 4
-_SCRIPT[0xE3:0xEE] = 5
-_SCRIPT[0xF0:0xF8] = 6
-_LETTER = np.zeros(256, bool)
-_LETTER[0x41:0x5B] = _LETTER[0x61:0x7B] = True
-_LETTER[0x80:] = True
+from .words import mix, parts, text_bytes, up_to
+
+SAMPLE, SAMPLE_BYTES = 6_000, 32 << 20
+_STRETCH, _PIECE, _CELLS = 256, 1 << 19, 1 << 24
+_MARK, _REST, _SCRIPTS = 1, 2, 256
+
+
+@cache
+def _kinds() -> np.ndarray:
+    """For each code point 0 for no letter, 1 for a mark, 2 and up for a letter: its script by the first word of its name.
+
+    Scripts are numbered by their first letter; those beyond the table's width, and letters named for no script, share 2.
+    """
+    out, scripts = np.zeros(0x110000, np.uint8), {}
+    for cp in range(0x110000):
+        c = chr(cp)
+        if c.isalpha():  # the categories of letters
+            name = unicodedata.name(c, "REST").split(" ")[0]
+            out[cp] = scripts.setdefault(name, min(len(scripts) + _REST + 1, _SCRIPTS)) % _SCRIPTS or _REST
+    marks = [cp for a, b in ((0x300, 0x3000), (0x3000, 0x20000), (0xE0100, 0xE01F0)) for cp in range(a, b) if unicodedata.category(chr(cp))[0] == "M"]
+    out[marks] = _MARK
+    return out
 
 
 @dataclass
@@ -59,38 +67,35 @@ class Model:
     penalty: float = 8.0
 
 
-def _letters(texts: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Bytes in lower case, start and end of each word of letters, and the number of words before each text."""
+def _letters(texts: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Bytes in lower case, start and end of each word, the number of words before each text, and the script of each word."""
     raw, offsets = text_bytes(texts)
-    n = len(raw)
     low = raw.copy()
     low[(raw >= 0x41) & (raw <= 0x5A)] += 32
-    if n > 1:  # Latin-1 capitals
+    if len(raw) > 1:  # Latin-1 capitals
         low[1:][(raw[:-1] == 0xC3) & (raw[1:] >= 0x80) & (raw[1:] <= 0x9E) & (raw[1:] != 0x97)] += 32
-    letter = _LETTER[raw]
-    if n > 1:  # signs of the Latin-1 block and general punctuation are no letters
-        lead, next_ = raw[:-1], raw[1:]
-        sign = np.flatnonzero((lead == 0xC2) & (next_ != 0xAA) & (next_ != 0xB5) & (next_ != 0xBA))
-        letter[sign] = letter[sign + 1] = False
-        sign = np.flatnonzero((lead == 0xC3) & ((next_ == 0x97) | (next_ == 0xB7)))
-        letter[sign] = letter[sign + 1] = False
-        sign = np.flatnonzero((lead == 0xE2) & (next_ < 0xB0))
-        sign = sign[sign + 2 < n]
-        letter[sign] = letter[sign + 1] = letter[sign + 2] = False
-        sign = np.flatnonzero((lead == 0xE3) & (next_ == 0x80))
-        sign = sign[sign + 2 < n]
-        letter[sign] = letter[sign + 1] = letter[sign + 2] = False
-        sign = np.flatnonzero((lead == 0xF0) & (next_ == 0x9F))
-        sign = sign[sign + 3 < n]
-        letter[sign] = letter[sign + 1] = letter[sign + 2] = letter[sign + 3] = False
-    edge = np.zeros(n + 1, bool)
-    edge[offsets] = True
-    begins, ends = letter.copy(), letter.copy()
-    if n:
-        begins[1:] &= ~letter[:-1] | edge[1:n]
-        ends[:-1] &= ~letter[1:] | edge[1:n]
-    start, end = np.flatnonzero(begins), np.flatnonzero(ends) + 1
-    return low, start, end, np.searchsorted(start, offsets)
+    at = np.flatnonzero((raw & 0xC0) != 0x80)  # where characters begin
+    lead = raw[at]
+    kind = _kinds()[lead]
+    many = np.flatnonzero(lead >= 0xC0)
+    tail = np.append(raw, np.zeros(3, np.uint8))
+    begin, first = at[many], lead[many].astype(np.int32)
+    b1, b2, b3 = ((tail[begin + i] & 0x3F).astype(np.int32) for i in (1, 2, 3))
+    point = np.where(first < 0xE0, (first & 0x1F) << 6 | b1, np.where(first < 0xF0, (first & 0x0F) << 12 | b1 << 6 | b2, (first & 0x07) << 18 | b1 << 12 | b2 << 6 | b3))
+    kind[many] = _kinds()[np.minimum(point, 0x10FFFF)]
+    inside, letters = kind > 0, np.flatnonzero(kind >= _REST)
+    edge = np.zeros(len(at) + 1, bool)
+    edge[np.searchsorted(at, offsets)] = True
+    begins, ends = inside.copy(), inside.copy()
+    if len(at):
+        begins[1:] &= ~inside[:-1] | edge[1:-1]
+        ends[:-1] &= ~inside[1:] | edge[1:-1]
+    start, last = np.flatnonzero(begins), np.flatnonzero(ends)
+    place = np.searchsorted(letters, start)  # a word begins with a letter: marks before it are none of it
+    some = np.flatnonzero((place < len(letters)) & (letters[np.minimum(place, len(letters) - 1)] <= last)) if len(letters) else np.zeros(0, np.int64)
+    start, last = letters[place[some]] if len(some) else some, last[some]
+    stop = np.append(at, len(raw))[last + 1]
+    return low, at[start], stop, np.searchsorted(at[start], offsets), kind[start]
 
 
 def _grams(low: np.ndarray, start: np.ndarray, end: np.ndarray, bits: int) -> Iterator[np.ndarray]:
@@ -112,21 +117,21 @@ def _grams(low: np.ndarray, start: np.ndarray, end: np.ndarray, bits: int) -> It
         yield hashed
 
 
-def fit(texts: list[str], languages: list[str], bits: int = 18) -> Model:
-    names = sorted(set(languages))
+def fit(texts: list[str] | pa.Array, languages: list[str], bits: int = 18) -> Model:
+    names, texts, given = sorted(set(languages)), pa.array(texts, pa.large_string()), np.array(languages, object)
     counts = np.zeros((max(len(names), 1), 1 << bits))
-    scripts = np.zeros((8, max(len(names), 1)), bool)
+    scripts = np.zeros((_SCRIPTS, max(len(names), 1)), bool)
     totals = np.zeros((4, max(len(names), 1)))
     sizes = np.zeros((4, 1 << bits), bool)
     for k, name in enumerate(names):
-        low, start, end, _ = _letters(pa.array([t for t, x in zip(texts, languages, strict=True) if x == name], pa.large_string()))
+        low, start, end, _, kind = _letters(texts.filter(pa.array(given == name)))
         for a in range(0, len(start), 1 << 16):
             for n, g in enumerate(_grams(low, start[a : a + (1 << 16)], end[a : a + (1 << 16)], bits)):
                 g = g[g >= 0]
                 counts[k] += np.bincount(g, minlength=1 << bits)
                 totals[n, k] += len(g)
                 sizes[n, np.unique(g)] = True
-        share = np.bincount(_SCRIPT[low[start]], minlength=8)
+        share = np.bincount(kind, minlength=_SCRIPTS)
         scripts[:, k] = share > 0.01 * max(share.sum(), 1)
     scores = np.zeros_like(counts)
     for n in range(4):
@@ -138,7 +143,7 @@ def fit(texts: list[str], languages: list[str], bits: int = 18) -> Model:
 
 def word_scores(texts: pa.Array, model: Model) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """A log score for each word and language; start, end and number of words before each text."""
-    low, start, end, first = _letters(texts)
+    low, start, end, first, kind = _letters(texts)
     bits = len(model.scores).bit_length() - 1
     table = np.vstack([model.scores, np.zeros((1, model.scores.shape[1]), np.float32)])
     out = np.zeros((len(start), len(model.languages)), np.float32)
@@ -151,7 +156,7 @@ def word_scores(texts: pa.Array, model: Model) -> tuple[np.ndarray, np.ndarray,
         value = sum(table[g] for g in _grams(low, start[a:b], end[a:b], bits))
         out[a:b] = np.add.reduceat(value, at, axis=0)
         a = b
-    fits = model.scripts[_SCRIPT[low[start]]] if len(start) else np.zeros((0, len(model.languages)), bool)
+    fits = model.scripts[kind]
     odd = ~fits.any(axis=1)
     out[odd] = 0
     fits[odd] = True
@@ -159,75 +164,105 @@ def word_scores(texts: pa.Array, model: Model) -> tuple[np.ndarray, np.ndarray,
     return np.where(fits, np.clip(out, -12, 12), -30).astype(np.float32), start, end, first
 
 
+def _paths(scores: np.ndarray, begin: np.ndarray, length: np.ndarray, penalty: float, start: np.ndarray, end: np.ndarray, out: np.ndarray) -> None:
+    """Writes the best labels of each stretch to ``out``; ``start`` and ``end`` are its first and last label, or -1 if free."""
+    k, order = scores.shape[1], np.argsort(-length, kind="stable")
+    step = max(1, _CELLS // (_STRETCH * k))
+    for a in range(0, len(order), step):
+        part = order[a : a + step]
+        b, n = begin[part], length[part]
+        value = scores[b].astype(np.float32)
+        value[(start[part, None] >= 0) & (start[part, None] != np.arange(k))] = -np.inf
+        back = np.zeros((int(n[0]), len(part), k), np.int16)
+        for t in range(1, int(n[0])):
+            on = int(np.searchsorted(-n, -t, "left"))
+            v = value[:on]
+            top = v.argmax(axis=1)[:, None]
+            best = np.take_along_axis(v, top, 1) - penalty
+            stay = v >= best
+            back[t, :on] = np.where(stay, np.arange(k), top)
+            value[:on] = np.where(stay, v, best) + scores[b[:on] + t]
+        label = np.where(end[part] >= 0, end[part], value.argmax(axis=1))
+        rows = np.arange(len(part))
+        for t in range(int(n[0]) - 1, -1, -1):
+            on = int(np.searchsorted(-n, -t, "left"))
+            out[b[:on] + t] = label[:on]
+            if t:
+                label[:on] = back[t, rows[:on], label[:on]]
+
+
+def _transfers(scores: np.ndarray, begin: np.ndarray, length: np.ndarray, penalty: float) -> np.ndarray:
+    """[i, s, l]: the best value of stretch i from label s at its first word to label l at its last."""
+    k, order = scores.shape[1], np.argsort(-length, kind="stable")
+    out = np.empty((len(begin), k, k), np.float32)
+    step = max(1, _CELLS // (k * k))
+    for a in range(0, len(order), step):
+        part = order[a : a + step]
+        b, n = begin[part], length[part]
+        value = np.full((len(part), k, k), -np.inf, np.float32)
+        value[:, np.arange(k), np.arange(k)] = scores[b]
+        for t in range(1, int(n[0])):
+            on = int(np.searchsorted(-n, -t, "left"))
+            v = value[:on]
+            value[:on] = np.maximum(v, v.max(axis=2, keepdims=True) - penalty) + scores[b[:on] + t][:, None, :]
+        out[part] = value
+    return out
+
+
 def viterbi(scores: np.ndarray, first: np.ndarray, penalty: float) -> np.ndarray:
     """The best label of each word: sum of its scores, less the penalty for each change inside a text."""
     n, k = scores.shape
+    out = np.zeros(n, np.int64)
     if not n or k < 2:
-        return np.zeros(n, np.int64)
+        return out
     count = np.diff(first)
     pieces = -(-count // _STRETCH)
     doc = np.repeat(np.arange(len(count)), pieces)
     begin = first[doc] + (np.arange(len(doc)) - np.repeat(np.cumsum(pieces) - pieces, pieces)) * _STRETCH
     length = np.minimum(begin + _STRETCH, first[doc + 1]) - begin
-    order = np.argsort(-length, kind="stable")
-    begin, length, doc = begin[order], length[order], doc[order]
-    steps, p = int(length.max()), len(begin)
-    # value[i, s, l]: best of piece i that begins in s and now is in l
-    value = np.full((p, k, k), -np.inf, np.float32)
-    value[:, np.arange(k), np.arange(k)] = scores[begin]
-    back = np.zeros((steps, p, k, k), np.int8)
-    for t in range(1, steps):
-        on = int(np.searchsorted(-length, -t, "left"))
-        v = value[:on]
-        top = v.argmax(axis=2)
-        best = np.take_along_axis(v, top[:, :, None], 2) - penalty
-        stay = v >= best
-        back[t, :on] = np.where(stay, np.arange(k), top[:, :, None])
-        value[:on] = np.where(stay, v, best) + scores[begin[:on] + t][:, None, :]
-    place = np.empty(p, np.int64)
-    place[order] = np.arange(p)
-    start_at, end_at = np.zeros(p, np.int64), np.zeros(p, np.int64)
+    start, end = np.full(len(begin), -1), np.full(len(begin), -1)
     at = np.concatenate([[0], np.cumsum(pieces)])
-    single = np.flatnonzero(pieces == 1)
-    one = place[at[single]]
-    flat = value[one].reshape(len(one), k * k).argmax(axis=1)
-    start_at[one], end_at[one] = flat // k, flat % k
     move = penalty * (1 - np.eye(k, dtype=np.float32))
     for d in np.flatnonzero(pieces > 1):
-        own = place[at[d] : at[d + 1]]
-        state, chain = value[own[0]].max(axis=0), [value[own[0]].argmax(axis=0)]
-        entries = [np.zeros(k, np.int64)]
-        for i in own[1:]:
-            enter = state[:, None] - move
-            came, best = enter.argmax(axis=0), enter.max(axis=0)
-            through = best[:, None] + value[i]
-            chain.append(through.argmax(axis=0))
-            entries.append(came)
-            state = through.max(axis=0)
+        own = np.arange(at[d], at[d + 1])
+        state, came, entries = None, [], []
+        for a in range(0, len(own), max(1, _CELLS // (k * k))):  # one text of any length is held in parts
+            for value in _transfers(scores, begin[own[a : a + max(1, _CELLS // (k * k))]], length[own[a : a + max(1, _CELLS // (k * k))]], penalty):
+                enter = np.zeros((1, k), np.float32) if state is None else state[:, None] - move
+                entries.append(enter.argmax(axis=0) if state is not None else np.zeros(k, np.int64))
+                through = enter.max(axis=0)[:, None] + value
+                came.append(through.argmax(axis=0))
+                state = through.max(axis=0)
         last = int(state.argmax())
         for j in range(len(own) - 1, -1, -1):
-            end_at[own[j]] = last
-            start_at[own[j]] = chain[j][last]
-            last = int(entries[j][start_at[own[j]]])
-    out = np.zeros(n, np.int64)
-    label, rows = end_at.copy(), np.arange(p)
-    for t in range(steps - 1, -1, -1):
-        on = int(np.searchsorted(-length, -t, "left"))
-        out[begin[:on] + t] = label[:on]
-        if t:
-            label[:on] = back[t, rows[:on], start_at[:on], label[:on]]
+            end[own[j]], start[own[j]] = last, came[j][last]
+            last = int(entries[j][start[own[j]]])
+    _paths(scores, begin, length, penalty, start, end, out)
     return out
 
 
-def train(docs: DataFrame, keep: Column | None = None, sample: int = SAMPLE, bits: int = 18) -> Model:
+def train(docs: DataFrame, keep: Column | None = None, sample: int = SAMPLE, bits: int = 18, sample_bytes: int = SAMPLE_BYTES) -> Model:
     """Fits on a sample of the rows with a language; ``keep`` may leave rows out (a held-out fold)."""
+    ship(docs.sparkSession)
     rows = docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull())
     rows = rows.where(keep) if keep is not None else rows
     n = rows.count()
+    chance = lambda salt: F.xxhash64("doc_id", F.lit(salt))
     if n > sample:
-        rows = rows.where(F.pmod(F.xxhash64("text", F.lit("sample")), F.lit(1 << 30)) < int(sample / n * (1 << 30)))
-    got = rows.select(F.col("text").cast("string").alias("text"), F.col("lang").cast("string").alias("lang")).toArrow()
-    return fit(got["text"].to_pylist(), got["lang"].to_pylist(), bits)
+        rows = rows.where(F.pmod(chance("sample"), F.lit(1 << 30)) < int(sample / n * (1 << 30)))
+    rows = rows.select(F.col("text").cast("string").alias("text"), F.col("lang").cast("string").alias("lang"), chance("order").alias("order"))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = pa.Table.from_batches(list(up_to(batches, "text", sample_bytes)), pa.schema([("text", pa.string()), ("lang", pa.string())]))
+        m = fit(held["text"].cast(pa.large_string()).combine_chunks(), held["lang"].to_pylist(), bits)
+        for i, name in enumerate(m.languages):
+            yield pa.RecordBatch.from_pydict({"lang": [name], "scores": [m.scores[:, i].tobytes()], "scripts": [m.scripts[:, i].tobytes()]})
+
+    got = rows.repartition(1).sortWithinPartitions("order", "lang", "text").select("text", "lang").mapInArrow(run, "lang string, scores binary, scripts binary").collect()  # one row a language
+    if not got:
+        return fit([], [], bits)
+    got.sort(key=lambda r: r.lang)
+    return Model([r.lang for r in got], np.stack([np.frombuffer(r.scores, np.float32) for r in got], axis=1).copy(), np.stack([np.frombuffer(r.scripts, bool) for r in got], axis=1))
 
 
 def _label(texts: pa.Array, model: Model) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:

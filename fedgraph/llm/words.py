@@ -14,7 +14,7 @@ import pyarrow as pa
 
 _SPACE = np.zeros(256, bool)
 _SPACE[[0x20, 0x09, 0x0A, 0x0B, 0x0C, 0x0D]] = True
-_TABLE = np.random.Generator(np.random.PCG64(20240229)).integers(1, 2**64, (64, 256), np.uint64).ravel()
+_TABLE, _OTHER = (np.random.Generator(np.random.PCG64(seed)).integers(1, 2**64, (64, 256), np.uint64).ravel() for seed in (20240229, 20260331))
 _PIECE = 1 << 19
 _M1, _M2 = np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
 
@@ -66,8 +66,9 @@ def split_words(texts: pa.Array, hashed: bool = True) -> Words:
     return Words(hashes, first, start, end, raw)
 
 
-def hash_spans(raw: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
-    """64-bit hashes of the byte strings between ``start`` and ``end`` (none empty)."""
+def hash_spans(raw: np.ndarray, start: np.ndarray, end: np.ndarray, second: bool = False) -> np.ndarray:
+    """64-bit hashes of the byte strings between ``start`` and ``end`` (none empty); ``second`` is a hash that has nothing in common with the first."""
+    table = _OTHER if second else _TABLE
     out = np.empty(len(start), np.uint64)
     lengths = end - start
     total = np.concatenate([[0], np.cumsum(lengths)])
@@ -78,7 +79,7 @@ def hash_spans(raw: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarra
         at = (total[a:b] - total[a]).astype(np.int64)
         place = np.arange(total[b] - total[a], dtype=np.int64) - np.repeat(at, size)
         got = raw[np.repeat(start[a:b], size) + place]
-        value = _TABLE[((place & 63) << 8) | got]
+        value = table[((place & 63) << 8) | got]
         if size.max() > 64:
             value = value * ((place >> 6).astype(np.uint64) * np.uint64(2) + np.uint64(1))
         out[a:b] = mix(np.add.reduceat(value, at) + size.astype(np.uint64))
@@ -113,7 +114,7 @@ def windows(words: Words, k: int, base: int = 0x9E3779B97F4A7C15) -> tuple[np.nd
     return spans(words, words.first[doc] + pos, k, base), doc, pos
 
 
-def parts(batches: Iterator[pa.RecordBatch], column: str, limit: int = 4 << 20) -> Iterator[pa.RecordBatch]:
+def parts(batches: Iterator[pa.RecordBatch], column: str, limit: int = 1 << 20) -> Iterator[pa.RecordBatch]:
     """The batches cut so that ``column`` holds about ``limit`` bytes in each (one row at least)."""
     for batch in batches:
         if not batch.num_rows:
@@ -124,3 +125,11 @@ def parts(batches: Iterator[pa.RecordBatch], column: str, limit: int = 4 << 20)
             b = max(a + 1, int(np.searchsorted(offsets, offsets[a] + limit, "right")) - 1)
             yield batch.slice(a, b - a)
             a = b
+
+
+def up_to(batches: Iterator[pa.RecordBatch], column: str, limit: int) -> Iterator[pa.RecordBatch]:
+    """The first rows, as long as those before them hold less than ``limit`` bytes in ``column``."""
+    for batch in parts(batches, column):
+        if limit > 0:  # the rest is read, not held
+            yield batch
+            limit -= int(text_bytes(batch.column(column))[1][-1])
