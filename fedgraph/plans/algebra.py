@@ -70,6 +70,7 @@ class Group:
     optionals: list[Group] = field(default_factory=list)
     unions: list[list[Group]] = field(default_factory=list)
     minus: list[Group] = field(default_factory=list)
+    exists: list[tuple[bool, Group]] = field(default_factory=list)  #: (wanted or not, group)
     binds: list[tuple[str, Expr]] = field(default_factory=list)
     values: list[tuple[tuple[str, ...], list[tuple]]] = field(default_factory=list)
 
