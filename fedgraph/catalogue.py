@@ -2,12 +2,12 @@
 
 from __future__ import annotations
 
-import tempfile
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from . import storage
 from .functions.udfs import RowToTriples, chauvenet_outliers, register
 from .operators import analytic, relational
 from .operators.planning import PLANNING
@@ -35,11 +35,11 @@ def _udtf(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def _sink_roundtrip(spark: SparkSession, sf_dir: str) -> DataFrame:
-    base = spark.conf.get("spark.checkpoint.dir", None) or f"file://{tempfile.mkdtemp(prefix='fedgraph-')}"
-    triples = analytic.OPS["op_unpivot_triples"][0](spark, sf_dir)
-    path = f"{base}/sink-roundtrip"
-    io.write_ntriples(triples, f"{path}.nt")
-    back = io.read_ntriples(spark, f"{path}.nt")
+    triples, path = analytic.OPS["op_unpivot_triples"][0](spark, sf_dir), storage.new_path(spark, "sink")
+    io.write_triples(triples, f"{path}/parquet")
+    io.write_bindings(spark.read.parquet(f"{path}/parquet").select("s", "p", "o"), f"{path}/json")
+    io.write_ntriples(io.read_edges(spark, f"{path}/json", "json"), f"{path}/nt")
+    back = io.read_ntriples(spark, f"{path}/nt")
     return back.select(*(F.regexp_replace(c, r'^[<"]|[>"]$', "").alias(c) for c in ("s", "p", "o")))
 
 

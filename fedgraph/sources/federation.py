@@ -12,6 +12,7 @@ from dataclasses import dataclass, field, replace
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .. import storage
 from .mapping import BY_TABLE, Entity
 
 #: Round trip (ms) and bandwidth (Mbit/s) of seven regions, from a fast to a slow link.
@@ -31,19 +32,31 @@ class Federation:
     versions: dict[int, int] = field(default_factory=dict)
     geo: bool = False
     split: Callable[[str, str], Column | None] | None = None
+    origin: str = ""  #: where the base tables are
+    joined: frozenset[str] = frozenset()  #: tables whose endpoint is found by a join
+    indexes: dict = field(default_factory=dict)  #: what a baseline has made before its queries
     _placed: dict[str, DataFrame] = field(default_factory=dict)
 
     def table(self, name: str) -> DataFrame:
+        """A table with its ``ep``. One that is placed by a join is written once: endpoints have their data, no query moves it there."""
         if name not in self._placed:
-            self._placed[name] = self.place(name)
+            place = lambda: self.place(name).sortWithinPartitions("ep")
+            self._placed[name] = storage.once(self.spark, self._key(name), name, place) if name in self.joined else self.place(name)
         return self._placed[name]
 
+    def _key(self, table: str) -> tuple:
+        return ("placed", self.name, self.origin, table)
+
     def version(self, ep: int) -> int:
         return self.versions.get(ep, 0)
 
     def changed(self, ep: int) -> None:
         """An endpoint has new data: what is cached of it no longer holds."""
         self.versions[ep] = self.version(ep) + 1
+        self.indexes.clear()
+        self._placed.clear()
+        for table in self.joined:
+            storage.forget(self.spark, self._key(table))
 
     def link(self, ep: int) -> tuple[float, float]:
         """Round trip (ms) and bandwidth (Mbit/s) of an endpoint."""
@@ -57,7 +70,7 @@ class Federation:
         """The same federation over stored tables, partitioned by endpoint."""
         for e in self.entities:
             self.table(e.table).write.mode("overwrite").partitionBy("ep").parquet(f"{path}/{e.table}")
-        return replace(self, place=lambda t: self.spark.read.parquet(f"{path}/{t}"), _placed={})
+        return replace(self, place=lambda t: self.spark.read.parquet(f"{path}/{t}"), joined=frozenset(), indexes={}, _placed={})
 
 
 def _tables(spark: SparkSession, sf_dir: str) -> Callable[[str], DataFrame]:
@@ -79,7 +92,21 @@ def uni(spark: SparkSession, sf_dir: str, k: int, geo: bool = False) -> Federati
             return read(t).join(buyer, "l_orderkey").withColumn("ep", mod("l_buyer"))
         return read(t).withColumn("ep", mod(own[t]))
 
-    return Federation(f"UNI({k})", spark, [BY_TABLE[t] for t in _STAR], k, place, geo=geo)
+    return Federation(f"UNI({k})", spark, [BY_TABLE[t] for t in _STAR], k, place, geo=geo, origin=sf_dir, joined=frozenset({"lineitem"}))
+
+
+def scattered(spark: SparkSession, sf_dir: str, k: int) -> Federation:
+    """``k`` endpoints at which hardly anything lies beside what it links to: orders and events by own key, lines by supplier."""
+    fed, read = uni(spark, sf_dir, k), _tables(spark, sf_dir)
+    own = {"orders": "o_orderkey", "events": "event_id", "lineitem": "l_suppkey"}
+
+    def place(t: str) -> DataFrame:
+        if t not in own:
+            return fed.place(t)
+        rows = fed.place(t).drop("ep") if t == "lineitem" else read(t)
+        return rows.withColumn("ep", F.pmod(F.col(own[t]), F.lit(k)).cast("int"))
+
+    return replace(fed, name=f"SCATTERED({k})", place=place, indexes={}, _placed={})
 
 
 def nat25(spark: SparkSession, sf_dir: str) -> Federation:
@@ -106,7 +133,7 @@ def nat25(spark: SparkSession, sf_dir: str) -> Federation:
             return orders
         return read(t).join(orders.select(F.col("o_orderkey").alias("l_orderkey"), F.col("o_custkey").alias("l_buyer"), "ep"), "l_orderkey")
 
-    return Federation("NAT25", spark, [BY_TABLE[t] for t in _STAR], 25, place)
+    return Federation("NAT25", spark, [BY_TABLE[t] for t in _STAR], 25, place, origin=sf_dir, joined=frozenset({"orders", "events", "lineitem"}))
 
 
 def _by_table(name: str, spark: SparkSession, sf_dir: str, ids: dict[str, int], geo: bool = False) -> Federation:
@@ -137,13 +164,13 @@ def tab4(spark: SparkSession, sf_dir: str) -> Federation:
 
 def one(spark: SparkSession, sf_dir: str) -> Federation:
     """All at one endpoint."""
-    return replace(uni(spark, sf_dir, 1), name="ONE")
+    return replace(uni(spark, sf_dir, 1), name="ONE", indexes={}, _placed={})
 
 
 def empty(spark: SparkSession, sf_dir: str) -> Federation:
     """No triple at all."""
     fed = uni(spark, sf_dir, 2)
-    return replace(fed, name="EMPTY", place=lambda t, f=fed.place: f(t).where("false"), _placed={})
+    return replace(fed, name="EMPTY", place=lambda t, f=fed.place: f(t).where("false"), joined=frozenset(), indexes={}, _placed={})
 
 
 def rep(spark: SparkSession, sf_dir: str, k: int) -> Federation:
@@ -157,7 +184,7 @@ def rep(spark: SparkSession, sf_dir: str, k: int) -> Federation:
             return fed.place(t).withColumn("ep", F.pmod(F.col("ep") + F.col("o_orderkey") % 2, F.lit(k)).cast("int"))
         return fed.place(t)
 
-    return replace(fed, name=f"REP({k})", place=place, replicated=True, _placed={})
+    return replace(fed, name=f"REP({k})", place=place, replicated=True, indexes={}, _placed={})
 
 
 def triples(spark: SparkSession, rows: list[tuple[int, str, str, str]], name: str = "TRIPLES", replicated: bool = True) -> Federation:

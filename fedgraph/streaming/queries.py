@@ -2,13 +2,13 @@
 
 from __future__ import annotations
 
-import uuid
 from collections.abc import Callable
 
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .. import storage
 from ..sources.federation import Federation
 
 STREAMS: dict[str, tuple[Callable[[SparkSession, str], DataFrame], str | None]] = {}
@@ -22,10 +22,20 @@ def feed(spark: SparkSession, sf_dir: str, delay: str = "10 minutes") -> DataFra
 
 
 def drained(df: DataFrame, mode: str) -> DataFrame:
-    """Runs a stream over what is there and gives its result table."""
-    name = f"s_{uuid.uuid4().hex}"
-    df.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).start().awaitTermination()
-    return df.sparkSession.table(name)
+    """Runs a stream over what is there and gives its result table.
+
+    Each batch is a folder, so a batch that runs again after a failure writes its own one anew. In complete mode the last batch is the result.
+    """
+    spark, path = df.sparkSession, storage.new_path(df.sparkSession, "stream")
+    written: list[int] = []
+
+    def write(rows: DataFrame, batch: int) -> None:
+        rows.write.mode("overwrite").parquet(f"{path}/out/batch={batch}")
+        written.append(batch)
+
+    df.writeStream.foreachBatch(write).option("checkpointLocation", f"{path}/state").outputMode(mode).trigger(availableNow=True).start().awaitTermination()
+    keep = written[-1:] if mode == "complete" else sorted(set(written))
+    return spark.read.schema(df.schema).parquet(*(f"{path}/out/batch={b}" for b in keep)) if keep else spark.createDataFrame([], df.schema)
 
 
 def _windows(window) -> Callable[[SparkSession, str], DataFrame]:
