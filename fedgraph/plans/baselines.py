@@ -14,18 +14,32 @@ from .algebra import Const
 from .views import Bound, join_on, local_join, variables, view
 
 
-def run(r, b: Bound, needed: set[str] | None) -> DataFrame:
+def run(r, b: Bound, needed: set[str] | None, limit: int | None = None) -> DataFrame:
     """``r`` is the run of a query, whose options name the baseline."""
-    counts = sources.select_sources(b, r.trace, r.cache, r.o.source_strategy)
+    if r.o.executor == "stat_index":
+        counts = sources.stored_counts(b, stat_index(b.fed, r.trace))
+    else:
+        counts = sources.select_sources(b, r.trace, r.cache, r.o.source_strategy)
     out = [v for v in variables(b, range(len(b.patterns))) if needed is None or v in needed]
+    if r.o.executor == "summary":
+        counts = prune_sources(r, b, counts)
     with r.trace.phase("execution"):
         if r.o.executor == "central":
             return r._final(central_join(r, b, counts), b, out)
-        if r.o.executor == "stat_index":
-            return r._final(bound_join(r, b, counts, stat_order(r, b)), b, out)
-        if r.o.executor == "summary":
-            counts = prune_sources(r, b, counts)
-        return r._final(bound_join(r, b, counts, None), b, out)
+        rank = {i: sum(c.values()) for i, c in counts.items()} if r.o.executor == "stat_index" else None
+        if limit is not None and r.o.limit == "early":
+            return r._final(early_limit(r, b, counts, rank, limit), b, out)
+        return r._final(bound_join(r, b, counts, rank), b, out)
+
+
+def early_limit(r, b: Bound, counts, rank: dict[int, float] | None, limit: int) -> DataFrame:
+    """The bound join over ever more rows of its first group, until there are enough answers or no more rows."""
+    take = max(limit, r.o.block_size)
+    while True:
+        df = bound_join(r, b, counts, rank, take)
+        if df.limit(limit).count() >= limit or r.trace.plan["first group"] < take:
+            return df.limit(limit)
+        take *= 10
 
 
 def central_join(r, b: Bound, counts) -> DataFrame:
@@ -62,8 +76,8 @@ def exclusive_groups(b: Bound, counts) -> list[list[int]]:
     return out
 
 
-def bound_join(r, b: Bound, counts, rank: dict[int, float] | None) -> DataFrame:
-    """One group after another with the values found so far, in blocks; strictly serial."""
+def bound_join(r, b: Bound, counts, rank: dict[int, float] | None, take: int | None = None) -> DataFrame:
+    """One group after another with the values found so far, in blocks; strictly serial. ``take``: rows of the first group."""
     todo = exclusive_groups(b, counts)
     weight = lambda g: sum(isinstance(t, Const) for i in g for t in (b.patterns[i].s, b.patterns[i].o)) + len(g) / 100
     df, seen, size = None, set(), 0
@@ -81,7 +95,8 @@ def bound_join(r, b: Bound, counts, rank: dict[int, float] | None) -> DataFrame:
         keys = sorted(own & seen)
         if df is None:
             r.trace.ask("subquery", eps)
-            df, size = r.kept.keep(rows)
+            df, size = r.kept.keep(rows if take is None else rows.limit(take))
+            r.trace.plan["first group"] = size
         else:
             schedule.note_bound(r.trace, eps, size, r.o.block_size)
             if keys:
@@ -94,19 +109,25 @@ def bound_join(r, b: Bound, counts, rank: dict[int, float] | None) -> DataFrame:
 
 
 def build_stat_index(fed: Federation) -> DataFrame:
-    """(table, ep, n, subjects) of every table at every endpoint: made before any query."""
-    rows = [fed.table(e.table).groupBy("ep").agg(F.count("*").alias("n"), F.approx_count_distinct(F.hash(e.subject())).alias("subjects")).select(F.lit(e.table).alias("table"), "ep", "n", "subjects") for e in fed.entities]
-    return reduce(lambda x, y: x.unionByName(y), rows)
+    """(cls, predicate, ep, n, subjects, objects) of every class and predicate at every endpoint, by one pass over each table."""
+    out = []
+    for e in fed.entities:
+        kinds = ["rdf:type", *e.objects]
+        value = {p: F.lit(e.cls) if p == "rdf:type" else e.object(p) for p in kinds}
+        sums = [F.approx_count_distinct(F.hash(e.subject())).alias("subjects")]
+        sums += [x for k, p in enumerate(kinds) for x in (F.count(value[p]).alias(f"n{k}"), F.approx_count_distinct(F.hash(value[p])).alias(f"o{k}"))]
+        rows = F.array(*(F.struct(F.lit(p).alias("predicate"), F.col(f"n{k}").alias("n"), F.least("subjects", f"n{k}").alias("subjects"), F.least(f"o{k}", f"n{k}").alias("objects")) for k, p in enumerate(kinds)))
+        out.append(fed.table(e.table).groupBy("ep").agg(*sums).select(F.lit(e.cls).alias("cls"), "ep", F.inline(rows)))
+    return reduce(lambda x, y: x.unionByName(y), out).select("cls", "predicate", "ep", "n", "subjects", "objects")
 
 
-def stat_order(r, b: Bound) -> dict[int, float]:
-    """Estimated matches of each pattern from the index: rows of its tables, a constant taken to hold for one in ten."""
-    began = perf_counter()
-    total: dict[str, int] = {}
-    for row in build_stat_index(b.fed).groupBy("table").agg(F.sum("n").alias("n")).collect():
-        total[row.table] = row.n
-    r.trace.preprocess_s += perf_counter() - began
-    return {i: sum(total.get(e.table, 0) for e in b.entities[i]) * 0.1 ** sum(isinstance(t, Const) and t.domain != "class" for t in (p.s, p.o)) for i, p in enumerate(b.patterns)}
+def stat_index(fed: Federation, trace) -> list:
+    """The index's rows, at most predicates times endpoints; made once for a federation, before its first query."""
+    if "statistics" not in fed.indexes:
+        began = perf_counter()
+        fed.indexes["statistics"] = build_stat_index(fed).collect()
+        trace.preprocess_s += perf_counter() - began
+    return fed.indexes["statistics"]
 
 
 def build_summary(b: Bound, var: str, i: int, buckets: int = 1024) -> DataFrame:
@@ -114,17 +135,25 @@ def build_summary(b: Bound, var: str, i: int, buckets: int = 1024) -> DataFrame:
     return view(b, i).groupBy("ep").agg(F.collect_set(F.pmod(F.hash(var), F.lit(buckets))).alias("keys"))
 
 
+def summary(r, b: Bound, var: str, i: int) -> dict[int, set]:
+    """The summary of a pattern's variable; kept with the federation."""
+    key = ("summary", b.patterns[i].role(var), str(b.patterns[i]).replace(f"?{var}", "?"), str(b.of(i)))
+    if key not in b.fed.indexes:
+        began = perf_counter()
+        b.fed.indexes[key] = {row.ep: set(row["keys"]) for row in build_summary(b, var, i).collect()}
+        r.trace.preprocess_s += perf_counter() - began
+    return b.fed.indexes[key]
+
+
 def prune_sources(r, b: Bound, counts):
     """Endpoints whose summary of a join variable meets nobody else's summary can't contribute to the join."""
-    began = perf_counter()
     out = {i: dict(c) for i, c in counts.items()}
     names = [v for v in variables(b, out) if sum(v in p.vars() for p in b.patterns) > 1]
     for v in names:
-        held = {i: {row.ep: set(row["keys"]) for row in build_summary(b, v, i).collect()} for i, p in enumerate(b.patterns) if v in p.vars()}
+        held = {i: summary(r, b, v, i) for i, p in enumerate(b.patterns) if v in p.vars()}
         for i, per in held.items():
             others = [set().union(set(), *x.values()) for j, x in held.items() if j != i]
             for ep, keys in per.items():
                 if ep in out[i] and any(not keys & o for o in others):
                     del out[i][ep]
-    r.trace.preprocess_s += perf_counter() - began
     return {i: c or counts[i] for i, c in out.items()}

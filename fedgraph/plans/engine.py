@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import weakref
 from dataclasses import dataclass, field, replace
 from functools import reduce
 
@@ -10,9 +11,10 @@ from pyspark.sql import functions as F
 
 from ..functions import to_column
 from ..sources.federation import Federation
-from . import cardinality, decompose, joinorder, locality, schedule, sources
-from .algebra import Expr, Group, Query, Var, components
+from . import cardinality, decompose, joinorder, locality, schedule, solutions, sources
+from .algebra import Const, Expr, Group, Query, Var, components
 from .cache import PlanCache
+from .solutions import Solutions, condition
 from .sparql import parse
 from .trace import Trace
 from .views import Bound, bind, join_on, local_join, variables
@@ -24,7 +26,10 @@ class Options:
     central, bound_join, stat_index, summary."""
 
     executor: str = "full"
-    locality: str = "exact"  #: exact or paper
+    locality: str = "exact"  #: exact, strict or paper
+    restrict_types: bool = True  #: paper mode: type patterns narrow the values that are checked
+    counts: str = "live"  #: live, or stored: from a statistics index made beforehand
+    delay_generic: bool = True  #: generic subqueries are delayed unless they are the smallest
     scope: str = "pair"  #: pair or variable
     threshold: str = "mu+sigma"  #: mu, mu+sigma, mu+2sigma, outliers
     criteria: str = "both"  #: cardinality, endpoints, both
@@ -36,11 +41,12 @@ class Options:
     refine: bool = True  #: sources of fully variable subqueries again, with bindings
     early_join: bool = True
     block_size: int = 1000
+    blocks: str = "counted"  #: counted: one semi-join, whose blocks are counted as requests; run: a run for each block
     join_order: str = "dp"  #: dp, greedy, textual
     limit: str = "after"  #: after or early
     slots: int = 4
     recombine: bool = True  #: paper mode, replicated data: join a subquery's results across endpoints again
-    submit: str = "jobs"  #: jobs, or single_dag: nothing is run before the result is asked for
+    submit: str = "auto"  #: jobs; single_dag: nothing is run before the result is asked for; auto: that, if no pattern is selective
 
 
 @dataclass
@@ -48,6 +54,11 @@ class Result:
     df: DataFrame
     trace: Trace
     query: Query
+    kept: schedule.Kept = field(default_factory=schedule.Kept)
+
+    def close(self) -> None:
+        """Lets go of what the subqueries kept; the result is worked out again if it is asked for."""
+        self.kept.release()
 
     def explain(self) -> str:
         """The planner's decisions and Spark's plan."""
@@ -62,18 +73,18 @@ class Engine:
     fed: Federation
     options: Options = field(default_factory=Options)
     cache: PlanCache = field(default_factory=PlanCache)
-    _kept: schedule.Kept = field(default_factory=schedule.Kept)
 
     def sparql(self, text: str, **options) -> Result:
         return self.run(parse(text), **options)
 
     def run(self, query: Query, **options) -> Result:
-        """Plans and runs; what an earlier query kept is let go."""
-        self._kept.release()
-        run = _Run(self.fed, replace(self.options, **options), self.cache, self._kept, Trace())
+        """Plans and runs. What the subqueries kept is let go when nobody holds the result any more."""
+        run = _Run(self.fed, replace(self.options, **options), self.cache, schedule.Kept(), Trace())
         limit = query.limit + query.offset if query.limit is not None and not (query.order or query.aggregates or query.group_by) else None
-        df, names = run.group(query.group, _needed(query), limit=limit)
-        return Result(_modifiers(query, df, names, run), run.trace, query)
+        found, _ = run.group(query.group, _needed(query), limit=limit)
+        df = _modifiers(query, found.df)
+        weakref.finalize(df, run.kept.release).atexit = False
+        return Result(df, run.trace, query, run.kept)
 
 
 def _needed(q: Query) -> set[str] | None:
@@ -84,7 +95,7 @@ def _needed(q: Query) -> set[str] | None:
     return names | set().union(set(), *(e.vars() for e in q.aggregates.values()), *(e.vars() for e in q.having))
 
 
-def _modifiers(q: Query, df: DataFrame, names: set[str], run: _Run) -> DataFrame:
+def _modifiers(q: Query, df: DataFrame) -> DataFrame:
     if q.ask:
         return df.select(F.lit(1).alias("x")).limit(1).agg((F.count("*") > 0).alias("answer"))
     if q.group_by or any(_is_aggregate(e) for e in q.aggregates.values()):
@@ -125,45 +136,51 @@ class _Run:
 
     # -- groups ---------------------------------------------------------------------------------
 
-    def group(self, g: Group, needed: set[str] | None, hints: dict[str, set] | None = None, limit: int | None = None) -> tuple[DataFrame, set[str]]:
-        """The solutions of a group and their variables. A filter goes as deep as its variables allow."""
-        inner = [*g.optionals, *g.minus, *(x for u in g.unions for x in u)]
-        above = None if needed is None else needed | set().union(set(), *(f.vars() for f in g.filters), *(e.vars() for _, e in g.binds), *(_all_vars(x) for x in inner), *(n for n, _ in map(lambda v: (set(v[0]), 0), g.values)))
+    def group(self, g: Group, needed: set[str] | None, hints: dict[str, set] | None = None, limit: int | None = None, inside: bool = False) -> tuple[Solutions, list[Expr]]:
+        """The solutions of a group. A filter goes as deep as its variables allow.
+
+        With ``inside`` the filters over variables that the group doesn't have are given back: they hold of the
+        solutions that the group is joined with.
+        """
+        inner = [*g.optionals, *g.minus, *(x for _, x in g.exists), *(x for u in g.unions for x in u)]
+        above = None if needed is None else needed | set().union(set(), *(f.vars() for f in g.filters), *(e.vars() for _, e in g.binds), *(_all_vars(x) for x in inner), *(set(n) for n, _ in g.values))
         filters = [c for f in g.filters for c in f.conjuncts()]
-        df, names, done = None, set(), set()
+        out, done = None, set()
+
+        def meet(found: Solutions) -> Solutions:
+            return found if out is None else solutions.inner(out, found)
+
         if g.patterns:
             own = set().union(*(p.vars() for p in g.patterns))
             deep = [f for f in filters if f.vars() <= own and not _outer(f)]
             lone = limit if not inner and len(deep) == len(filters) and self.o.limit == "early" else None
             df = self.basic(g.patterns, deep, above, hints, lone)
-            names, done = set(df.columns), {id(f) for f in deep}
-        for rows in g.values:
-            table = self.fed.spark.createDataFrame([tuple(r) for r in rows[1]], list(rows[0]))
-            df, names = (table, set(rows[0])) if df is None else (join_on(df, F.broadcast(table), sorted(names & set(rows[0]))), names | set(rows[0]))
+            out, done = Solutions(df, df.columns), {id(f) for f in deep}
+        for names, rows in g.values:
+            table = self.fed.spark.createDataFrame([tuple(r) for r in rows], list(names))
+            out = meet(Solutions(F.broadcast(table), names, {v for i, v in enumerate(names) if any(r[i] is None for r in rows)}))
         for branches in g.unions:
-            parts = [self.group(x, above, hints) for x in branches]
-            union = reduce(lambda a, b: a.unionByName(b, allowMissingColumns=True), (p for p, _ in parts))
-            own = set().union(*(n for _, n in parts))
-            df, names = (union, own) if df is None else (join_on(df, union, sorted(names & own)), names | own)
+            out = meet(solutions.union([self.group(x, above, hints)[0] for x in branches]))
+        if out is None:
+            out = Solutions(self.fed.spark.range(1).select(), ())
         for opt in g.optionals:
-            bound = bind(self.fed, g.patterns)
-            domains = {v: d for v, d in _domains(bound).items()}
-            right, own = self.group(opt, None if above is None else above | names, domains)
-            keys = sorted(names & own)
+            domains = _domains(bind(self.fed, g.patterns))
+            right, later = self.group(opt, None if above is None else above | out.names, domains, inside=True)
+            keys = sorted((out.names - out.maybe) & (right.names - right.maybe))
             if keys and self.o.executor == "full":  # only the optional side is bound: outer rows stay
-                right = right.join(df.select(*keys).distinct(), keys, "left_semi")
-            df, names = join_on(df, right, keys, "left") if keys else df.crossJoin(right), names | own
+                right = Solutions(right.df.join(out.df.select(*keys).distinct(), keys, "left_semi"), right.names, right.maybe)
+            out = solutions.optional(out, right, later)
         for v, e in g.binds:
-            df, names = df.withColumn(v, to_column(e)), names | {v}
-        for f in filters:
-            if id(f) not in done:
-                df = df.where(to_column(f))
+            out = Solutions(out.df.withColumn(v, condition(e, {x: F.col(x) for x in out.names})), out.names | {v}, out.maybe | {v})
+        todo = [f for f in filters if id(f) not in done]
+        later = [f for f in todo if inside and not f.vars() <= out.names]
+        out = out.where(f for f in todo if not any(f is x for x in later))
+        for wanted, x in g.exists:
+            right, own = self.group(x, None if above is None else above | out.names, None, inside=True)
+            out = solutions.exists(out, right, own, wanted)
         for m in g.minus:
-            right, own = self.group(m, names, None)
-            df = df.join(right.select(*sorted(names & own)).distinct(), sorted(names & own), "left_anti")
-        if df is None:
-            df = self.fed.spark.range(1).select()
-        return df, names
+            out = solutions.minus(out, self.group(m, out.names)[0])
+        return out, later
 
     def basic(self, patterns, filters: list[Expr], needed: set[str] | None, hints=None, limit: int | None = None) -> DataFrame:
         """A conjunction of patterns: its connected parts alone, then linked by the filters across them."""
@@ -191,8 +208,13 @@ class _Run:
         if o.executor in ("central", "bound_join", "stat_index", "summary"):
             from . import baselines
 
-            return baselines.run(self, b, needed)
-        counts = sources.select_sources(b, self.trace, self.cache, o.source_strategy, o.push_filters)
+            return baselines.run(self, b, needed, limit)
+        if o.counts == "stored":
+            from . import baselines
+
+            counts = sources.stored_counts(b, baselines.stat_index(self.fed, self.trace))
+        else:
+            counts = sources.select_sources(b, self.trace, self.cache, o.source_strategy, o.push_filters)
         everything = variables(b, range(len(patterns)))
         out = [v for v in everything if needed is None or v in needed]
         if any(not counts[i] for i in counts):  # a pattern that nobody answers
@@ -200,7 +222,7 @@ class _Run:
             return self._final(local_join(b, list(range(len(patterns)))).drop("ep").where("false"), b, out)
         if o.executor == "independent":
             return self._final(local_join(b, list(range(len(patterns)))).drop("ep"), b, out)
-        gjv = locality.detect_gjv(b, counts, self.trace, self.cache, o.locality, o.scope, o.slots)
+        gjv = locality.detect_gjv(b, counts, self.trace, self.cache, o.locality, o.scope, o.slots, o.restrict_types)
         g = decompose.Grouping(b, counts, gjv)
         cost = lambda parts: sum(cardinality.card_subquery(b, counts, p, self._projected(b, p, parts, out)) for p in parts)
         parts, looked = decompose.decompose(g, cost, o.root, o.enumerate_orders)
@@ -208,7 +230,8 @@ class _Run:
         eps = [sorted(set().union(*(counts[i] for i in p))) for p in parts]
         late = set()
         if o.executor == "full":
-            late = cardinality.choose_delayed(cards, [len(e) for e in eps], o.threshold, o.criteria, o.sample_sd)
+            generic = [k for k, p in enumerate(parts) if o.delay_generic and cardinality.is_generic(b, p)]
+            late = cardinality.choose_delayed(cards, [len(e) for e in eps], o.threshold, o.criteria, o.sample_sd, generic)
         elif o.executor == "all_sequential":
             late = set(range(len(parts))) - {min(range(len(parts)), key=cards.__getitem__)}
         self.trace.plan.setdefault("gjv", {}).update({v: sorted(sorted(x) for x in p) for v, p in gjv.items()})
@@ -220,7 +243,7 @@ class _Run:
             if len(parts) == 1:
                 self.trace.ask("subquery", eps[0])
                 return self._final(self._subquery(b, parts[0], everything), b, out)
-            if limit is not None or o.submit == "single_dag":
+            if limit is not None or o.submit == "single_dag" or (o.submit == "auto" and o.executor == "full" and not _selective(b)):
                 return self._lazy(b, parts, cards, late, eps, out)
             return self._scheduled(b, parts, cards, late, eps, out)
 
@@ -230,9 +253,11 @@ class _Run:
         others = set().union(set(), *(variables(b, p) for p in parts if p != part), *(f.vars() for f in b.filters if not f.vars() <= own))
         return sorted(own & (others | set(out))) or sorted(own)[:1]
 
-    def _subquery(self, b: Bound, part, names: list[str]) -> DataFrame:
-        """A subquery at all its endpoints, without ``ep``: what is shipped."""
+    def _subquery(self, b: Bound, part, names: list[str], at: list[int] | None = None) -> DataFrame:
+        """A subquery at all its endpoints, or at those given, without ``ep``: what is shipped."""
         df = local_join(b, sorted(part))
+        if at is not None:
+            df = df.where(F.col("ep").isin(at))
         own = set(variables(b, part))
         for f in b.filters:
             if f.vars() <= own and not any(f.vars() <= set(b.patterns[i].vars()) for i in part):
@@ -285,12 +310,18 @@ class _Run:
             linked = [k for k in todo if any(v in found.frames for v in names[k])] or sorted(todo)
             k = min(linked, key=lambda k: (schedule.refine_card(cards[k], names[k], found), k))
             todo.discard(k)
-            df, values = schedule.bind_to(self._subquery(b, parts[k], names[k]), names[k], found)
-            at = eps[k]
-            if o.refine and values and sources.fully_variable(b, parts[k]):
-                keys = [v for v in names[k] if v in found.frames][:1]
-                at = sources.refine_sources(local_join(b, sorted(parts[k])), found.frames[keys[0]], keys)
+            at, narrowed = eps[k], None
+            keys = sorted((v for v in names[k] if v in found.frames), key=lambda v: found.counts[v])[:1]
+            if o.refine and keys and sources.fully_variable(b, parts[k]):
+                at = narrowed = sources.refine_sources(local_join(b, sorted(parts[k])), found.frames[keys[0]], keys)
                 trace.ask("ask", eps[k])
+                trace.plan.setdefault("refined", []).append((len(eps[k]), len(at)))
+            subquery = self._subquery(b, parts[k], names[k], narrowed)
+            df, values = schedule.bind_to(subquery, names[k], found)
+            if o.blocks == "run" and values:
+                runs = [self.kept.keep(x) for x in schedule.bind_in_blocks(subquery, names[k], found, o.block_size)]
+                df = reduce(lambda x, y: x.unionByName(y), (x for x, _ in runs))
+                trace.plan.setdefault("block runs", []).append(len(runs))
             results[k] = self.kept.keep(df)
             schedule.note_bound(trace, at, values, o.block_size) if values else trace.ask("subquery", at)
             self._note(k, parts, cards[k], results[k][1])
@@ -322,13 +353,18 @@ class _Run:
 
 def _all_vars(g: Group) -> set[str]:
     own = set().union(set(), *(p.vars() for p in g.patterns), *(f.vars() for f in g.filters), *(e.vars() for _, e in g.binds), *(set(n) for n, _ in g.values))
-    return own.union(*(_all_vars(x) for x in [*g.optionals, *g.minus, *(y for u in g.unions for y in u)]))
+    return own.union(*(_all_vars(x) for x in [*g.optionals, *g.minus, *(y for _, y in g.exists), *(y for u in g.unions for y in u)]))
 
 
 def _outer(f: Expr) -> bool:
     return f.op in ("bound", "coalesce") or any(isinstance(a, Expr) and _outer(a) for a in f.args)
 
 
+def _selective(b: Bound) -> bool:
+    """Whether a constant or a filter narrows any pattern: else bindings found first narrow nothing."""
+    return bool(b.filters) or any(isinstance(t, Const) and t.domain != "class" for p in b.patterns for t in (p.s, p.o))
+
+
 def _domains(b: Bound) -> dict[str, set]:
     """Domains of the variables in subject position or linked to, to narrow an optional part."""
     out: dict[str, set] = {}

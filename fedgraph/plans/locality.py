@@ -9,7 +9,8 @@ other: object against subject one way, equal roles both ways; constants of
 the pattern that is looked up are freed, and type patterns restrict the values. ``exact``
 mode asks whether some value has one pattern at one endpoint and the other at another
 one: a second aggregation, by value. With n_i and n_j endpoints that have
-each and n_ij that have both, that is n_i * n_j > n_ij.
+each and n_ij that have both, that is n_i * n_j > n_ij. ``strict`` mode also calls a pair global if a value that both have is
+at several endpoints of either, whether or not that can add answers.
 """
 
 from __future__ import annotations
@@ -28,7 +29,7 @@ from .algebra import Var
 from .cache import PlanCache
 from .sources import Counts
 from .trace import Trace
-from .views import Bound, _match, _parts, view
+from .views import Bound, _match, _parts, stars, view
 
 Pairs = dict[str, set[frozenset[int]]]
 
@@ -52,17 +53,34 @@ def gjv_by_sources(b: Bound, counts: Counts) -> Pairs:
     return out
 
 
-def masks(b: Bound, names: tuple[str, ...], members: Iterable[int], free: bool = False) -> DataFrame:
+def _in_star(b: Bound, i: int) -> list[int]:
+    """The other patterns on the rows of pattern i: a row that fails one of them answers nothing."""
+    return next((g for g in stars(b, range(len(b.patterns))) if i in g and len(b.entities[i]) == 1), [i])
+
+
+def _smallest(b: Bound, counts: Counts, members: list[int], most: int = 100_000) -> int | None:
+    """The member with the fewest rows by the counts of its star, if those are few."""
+    least = {i: min(sum(counts[k].values()) for k in _in_star(b, i)) for i in members}
+    i = min(members, key=least.__getitem__)
+    return i if least[i] <= most else None
+
+
+def masks(b: Bound, names: tuple[str, ...], members: Iterable[int], free: bool = False, counts: Counts | None = None) -> DataFrame:
     """(ep, v, mask): for each value of the variables the patterns that have it at the endpoint.
 
-    Bit k is the k-th member; with ``free`` bit 16 + k tells of the member without its constants.
+    Bit k is the k-th member; with ``free`` bit 16 + k tells of the member without its constants. With ``counts`` values
+    that no answer can have are left out: a pattern's rows must pass the other patterns on their subject, and
+    all members must have the value, so it is one of those of the smallest member (broadcast, its counted rows are few).
     """
     members = list(members)
+    few = _smallest(b, counts, members) if counts and len(members) > 1 else None
     per_table: dict[tuple, list] = defaultdict(list)
     for k, i in enumerate(members):
         for e in b.entities[i]:
             for n, part in enumerate(_parts(b, i, e)):
                 test, found = _match(b, i, e, *part)
+                for k_ in _in_star(b, i) if counts else []:
+                    test &= _match(b, k_, e, *_parts(b, k_, e)[0])[0]
                 own = [F.when(test, F.lit(1 << k)).otherwise(F.lit(0))]
                 if free:
                     loose, _ = _match(b, i, e, *part, constants=False, filters=False)
@@ -75,6 +93,8 @@ def masks(b: Bound, names: tuple[str, ...], members: Iterable[int], free: bool =
         value = F.struct(*(c.alias(v) for c, v in zip(rows[0][1], names, strict=True)))
         out.append(b.fed.table(t).select("ep", value.alias("v"), reduce(lambda x, y: x.bitwiseOR(y), bits).alias("mask")).where("mask > 0"))
     df = reduce(lambda x, y: x.unionByName(y), out)
+    if few is not None:
+        df = df.join(F.broadcast(masks(b, names, [few], counts=counts).select("v").distinct()), "v", "left_semi")
     return df.groupBy("ep", "v").agg(F.bit_or("mask").alias("mask"))
 
 
@@ -82,20 +102,22 @@ def _has(k: int):
     return F.col("mask").bitwiseAND(F.lit(1 << k)) > 0
 
 
-def _violations(b: Bound, names: tuple[str, ...], members: list[int], pairs: list[tuple[int, int]], mode: str) -> set[frozenset[int]]:
+def _violations(b: Bound, names: tuple[str, ...], members: list[int], pairs: list[tuple[int, int]], mode: str, counts: Counts | None = None, by_type: bool = True) -> set[frozenset[int]]:
     at = {i: k for k, i in enumerate(members)}
-    table = masks(b, names, members, free=mode == "paper")
-    if mode == "exact":
+    table = masks(b, names, members, free=mode == "paper", counts=None if mode == "paper" else counts)
+    if mode != "paper":
         used = sorted({i for p in pairs for i in p})
         sums = table.groupBy("v").agg(*(F.count_if(_has(at[i])).alias(f"n{i}") for i in used), *(F.count_if(_has(at[i]) & _has(at[j])).alias(f"n{i}_{j}") for i, j in pairs))
-        row = sums.agg(*(F.max(F.col(f"n{i}") * F.col(f"n{j}") > F.col(f"n{i}_{j}")).alias(f"p{k}") for k, (i, j) in enumerate(pairs))).first()
+        many = lambda i, j: F.col(f"n{i}") * F.col(f"n{j}") > (F.col(f"n{i}_{j}") if mode == "exact" else F.lit(1))
+        apart = lambda i, j: many(i, j) if mode == "exact" else many(i, j) | (F.col(f"n{i}") * F.col(f"n{j}") > F.col(f"n{i}_{j}"))
+        row = sums.agg(*(F.coalesce(F.max(apart(i, j)), F.lit(False)).alias(f"p{k}") for k, (i, j) in enumerate(pairs))).first()
     else:
         tests = []
         for i, j in pairs:
             ri, rj = (b.patterns[x].role(names[0]) for x in (i, j))
             forward = _has(at[i]) & ~_has(16 + at[j])
             back = _has(at[j]) & ~_has(16 + at[i])
-            types = [_has(16 + at[k]) for k in members if b.patterns[k].p == "rdf:type" and b.patterns[k].s == Var(names[0]) and k not in (i, j)]
+            types = [_has(16 + at[k]) for k in members if by_type and b.patterns[k].p == "rdf:type" and b.patterns[k].s == Var(names[0]) and k not in (i, j)]
             test = forward if (ri, rj) == ("obj", "subj") else back if (ri, rj) == ("subj", "obj") else forward | back
             for t in types:
                 test &= t
@@ -110,7 +132,7 @@ def check_pair(b: Bound, i: int, j: int, var: str) -> DataFrame:
     return left.distinct().join(right.distinct(), ["ep", "v"], "left_anti")
 
 
-def detect_gjv(b: Bound, counts: Counts, trace: Trace, cache: PlanCache, mode: str = "exact", scope: str = "pair", slots: int = 4) -> Pairs:
+def detect_gjv(b: Bound, counts: Counts, trace: Trace, cache: PlanCache, mode: str = "exact", scope: str = "pair", slots: int = 4, by_type: bool = True) -> Pairs:
     """{variable: pairs} of the global join variables.
 
     One job a variable, several at once. Pairs at one common endpoint are local without a check.
@@ -129,7 +151,7 @@ def detect_gjv(b: Bound, counts: Counts, trace: Trace, cache: PlanCache, mode: s
                 if mode == "paper" and mixed and b.patterns[i].role(v) == b.patterns[j].role(v):
                     continue
                 both = tuple(sorted(set(b.patterns[i].vars()) & set(b.patterns[j].vars())))
-                tasks[both if mode == "exact" else (v,)].append((i, j))
+                tasks[(v,) if mode == "paper" else both].append((i, j))
         tasks = {k: sorted(set(p)) for k, p in tasks.items()}
         versions = tuple(b.fed.version(ep) for ep in range(b.fed.endpoints))
 
@@ -137,10 +159,10 @@ def detect_gjv(b: Bound, counts: Counts, trace: Trace, cache: PlanCache, mode: s
             names, pairs = task
             every = {i for v in names for i in sum(roles[v].values(), [])} if mode == "paper" else set()
             members = sorted({i for p in pairs for i in p} | every)
-            key = (b.fed.name, mode, names, tuple((str(b.patterns[i]), str(b.patterns[j]), str(b.of(i)), str(b.of(j))) for i, j in pairs))
+            key = (b.fed.name, mode, by_type, names, tuple(sorted(str(p) for p in b.patterns)) if mode != "paper" else (), str(b.filters) if mode != "paper" else "", tuple((str(b.patterns[i]), str(b.patterns[j]), str(b.of(i)), str(b.of(j))) for i, j in pairs))
             kept = cache.get("checks", key, versions)
             if kept is None:
-                bad = _violations(b, names, members, pairs, mode)
+                bad = _violations(b, names, members, pairs, mode, counts, by_type)
                 kept = {k for k, p in enumerate(pairs) if frozenset(p) in bad}
                 cache.put("checks", key, versions, kept)
                 trace.checks += len(pairs)

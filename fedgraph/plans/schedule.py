@@ -30,7 +30,7 @@ class RequestHandler:
 
 @dataclass
 class Kept:
-    """Results that stay in memory or on disk while a query runs; a later query lets go of them."""
+    """Results that stay in memory or on disk as long as a query's result is in use."""
 
     frames: list[DataFrame] = field(default_factory=list)
 
@@ -85,6 +85,17 @@ def relation(name: str, df: DataFrame, names: Iterable[str], size: int, bindings
     return Relation(name, df, size, threads, frozenset(names), distinct)
 
 
+def bind_in_blocks(subquery: DataFrame, names: Iterable[str], bindings: Bindings, block_size: int) -> list[DataFrame]:
+    """The subquery once for each block of the values of its most selective variable, dealt by a hash."""
+    shared = sorted((v for v in names if v in bindings.frames), key=lambda v: bindings.counts[v])
+    if not shared:
+        return [subquery]
+    v, n = shared[0], max(1, blocks(bindings.counts[shared[0]], block_size))
+    for other in shared[1:]:
+        subquery = subquery.join(bindings.frames[other], other, "left_semi")
+    return [subquery.join(F.broadcast(bindings.frames[v].where(F.pmod(F.xxhash64(v), F.lit(n)) == k)), v, "left_semi") for k in range(n)]
+
+
 def blocks(values: int, block_size: int) -> int:
     return math.ceil(values / block_size)
 

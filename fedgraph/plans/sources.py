@@ -8,7 +8,7 @@ from functools import reduce
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .algebra import Var
+from .algebra import Const, Var
 from .cache import PlanCache
 from .trace import Trace
 from .views import Bound, _match, _parts, view
@@ -57,6 +57,22 @@ def select_sources(b: Bound, trace: Trace, cache: PlanCache, strategy: str = "fu
     return counts
 
 
+def stored_counts(b: Bound, index: list) -> Counts:
+    """Counts by a statistics index instead of a pass over the data; a constant takes its share of the distinct values."""
+    out: Counts = {}
+    for i, p in enumerate(b.patterns):
+        out[i] = defaultdict(int)
+        for e in b.entities[i]:
+            for row in index:
+                if row.cls == e.cls and (row.predicate == p.p or isinstance(p.p, Var)) and row.n:
+                    n = float(row.n)
+                    n /= max(row.subjects, 1) if isinstance(p.s, Const) else 1
+                    n /= max(row.objects, 1) if isinstance(p.o, Const) and p.o.domain != "class" else 1
+                    out[i][row.ep] += max(1, round(n))
+        out[i] = dict(out[i])
+    return out
+
+
 def refine_sources(df: DataFrame, bindings: DataFrame, keys: list[str]) -> list[int]:
     """The endpoints at which a subquery with all positions variable has a match for the bindings."""
     return sorted(r.ep for r in df.join(bindings, keys, "left_semi").select("ep").distinct().collect())
