@@ -206,10 +206,9 @@ def intersect(t):
     return a.intersect(b)
 
 
-@op(f"{_C} EXCEPT {_S}")
+@op("SELECT o_custkey AS c FROM orders EXCEPT SELECT user_id FROM events")
 def except_distinct(t):
-    a, b = _keys(t)
-    return a.subtract(b)
+    return t("orders").select(F.col("o_custkey").alias("c")).subtract(t("events").select("user_id"))
 
 
 @op(f"{_C} EXCEPT ALL {_S}")
