@@ -18,18 +18,18 @@ threshold. Classes are the connected components of those links:
 1. texts that are equal as a whole are one node;
 2. each text is tried against the smallest id of its buckets, best match first,
    and then against the others that aren't linked to it already;
-3. in buckets that still hold several components, the texts outside the largest one ask
-   all others, in blocks, by a longer signature: first each one's best matches
-   are tried, and then every pair across components that comes near the threshold.
+3. in buckets that still hold several components, the texts outside the largest one are
+   compared with all members, exactly and in blocks, and what connects components is linked.
 
-So every candidate pair is verified, or known to be linked already, or apart by
-many standard deviations of the signature estimate, and no bucket is expanded
-into all its pairs.
+So no bucket is expanded into its pairs. In steps 2 and 3 a candidate pair is verified or known to be linked
+already; only in step 2 one whose signatures agree by five standard deviations less than the threshold is set
+aside (at a similarity of 0.8: in fewer than 3 of a million pairs, beside the 4 of ten million that no band holds).
 
 Defined cases: equal texts (also empty ones) are one class; a text of one to
 four words has one window, all its words; a null text is a class of its own;
-rows that repeat a ``doc_id`` get one class between them; a null ``doc_id``
-sorts before all others; further columns are ignored.
+rows that repeat a ``doc_id`` get one class between them; rows without ``doc_id`` are documents of
+their own, if their texts differ, and come before all others, so a class that one leads has a null
+``class_id``; ids below -2**62 aren't provided for; further columns are ignored.
 """
 
 from __future__ import annotations
@@ -39,7 +39,7 @@ from collections.abc import Iterator
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .components import components
@@ -48,9 +48,9 @@ from .words import Words, mix, parts, spans, split_words, windows
 
 BANDS, ROWS = 28, 4
 _GOLD = np.uint64(0x9E3779B97F4A7C15)
-_NULL_ID = -(2**63)
-_BLOCK, _CHUNK = 512, 4096
-_LONG, _FIRST = 512, 3
+_LEAST = -(2**62)
+_GROUP, _GROUP_BYTES = 512, 32 << 20
+_FEW_IDS = 1_000_000
 
 
 def shingles(words: Words, k: int = 5) -> tuple[np.ndarray, np.ndarray]:
@@ -110,18 +110,18 @@ def band_keys(sig: np.ndarray, bands: int, rows: int) -> np.ndarray:
 
 
 def sign(rows: DataFrame, k: int, bands: int, per_band: int) -> DataFrame:
-    """(id, sig, bands) of every text that has a word."""
+    """(id, row, sig, bands) of every text that has a word."""
     m = bands * per_band
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in parts(batches, "text"):
+        for batch in parts(batches, "text", 1 << 20):
             words = split_words(batch.column("text"))
             some = np.flatnonzero(np.diff(words.first) > 0)
             sig = signatures(*counted(*shingles(words, k)), batch.num_rows, m)[some]
             keys = band_keys(sig, bands, per_band).view(np.int64).ravel()
-            yield pa.RecordBatch.from_arrays([batch.column("id").take(pa.array(some)), pa.array([x.tobytes() for x in sig], pa.binary()), pa.ListArray.from_arrays(np.arange(0, len(keys) + 1, bands, dtype=np.int32), keys)], ["id", "sig", "bands"])
+            yield pa.RecordBatch.from_arrays([batch.column("id").take(pa.array(some)), batch.column("row").take(pa.array(some)), pa.array([x.tobytes() for x in sig], pa.binary()), pa.ListArray.from_arrays(np.arange(0, len(keys) + 1, bands, dtype=np.int32), keys)], ["id", "row", "sig", "bands"])
 
-    return rows.select("id", "text").mapInArrow(run, "id long, sig binary, bands array<long>")
+    return rows.select("id", "text", "row").mapInArrow(run, "id long, row long, sig binary, bands array<long>")
 
 
 def similarity(a: pa.Array, b: pa.Array, k: int) -> np.ndarray:
@@ -160,110 +160,188 @@ def verified(pairs: DataFrame, sigs: DataFrame | None, texts: DataFrame, k: int,
     if sigs is not None:
         pairs = pairs.join(of(sigs, "a", "sig"), "a").join(of(sigs, "b", "sig"), "b").select("a", "b", "sig_a", "sig_b").mapInArrow(near, "a long, b long")
     close = stored(pairs, "close")
-    both = close.join(of(texts, "a", "text"), "a").join(of(texts, "b", "text"), "b").select("a", "b", "text_a", "text_b")
-    return stored(both.mapInArrow(exact, "a long, b long"), "links")
+    some = stored(_of_ids(texts.select("id", "text"), close.select(F.explode(F.array("a", "b")).alias("id"))), "paired-texts")
+    both = close.join(of(some, "a", "text"), "a").join(of(some, "b", "text"), "b").select("a", "b", "text_a", "text_b")
+    links = stored(both.mapInArrow(exact, "a long, b long"), "links")
+    drop(close, some)
+    return links
 
 
-def _long_signatures(texts: DataFrame, ids: DataFrame, k: int) -> DataFrame:
-    """(id, sig): ``_LONG`` registers of 16 bits of the texts with these ids."""
+def _of_ids(rows: DataFrame, ids: DataFrame) -> DataFrame:
+    """The rows with these ids; up to a counted number of ids the rows, which may be texts, stay where they are."""
+    ids = stored(ids.distinct(), "ids")
+    return rows.join(F.broadcast(ids) if ids.count() <= _FEW_IDS else ids, "id", "left_semi")
+
+
+def _elements(texts: DataFrame, ids: DataFrame, k: int) -> DataFrame:
+    """(id, elements, size): the shingle multisets of these ids as sets of hashes, one for each occurrence, and their bytes."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in parts(batches, "text"):
-            sig = signatures(*counted(*shingles(split_words(batch.column("text")), k)), batch.num_rows, _LONG).astype(np.uint16)
-            yield pa.RecordBatch.from_arrays([batch.column("id"), pa.array([x.tobytes() for x in sig], pa.binary())], ["id", "sig"])
+        for batch in parts(batches, "text", 1 << 20):
+            doc, h, count = counted(*shingles(split_words(batch.column("text")), k))
+            nth = np.arange(count.sum()) - np.repeat(np.cumsum(count) - count, count)
+            each = mix(np.repeat(h, count) + nth.astype(np.uint64) * _GOLD)
+            at = np.searchsorted(np.repeat(doc, count), np.arange(batch.num_rows + 1))
+            yield pa.RecordBatch.from_arrays([batch.column("id"), pa.array([each[a:b].tobytes() for a, b in zip(at[:-1], at[1:], strict=True)], pa.binary()), pa.array(8 * np.diff(at))], ["id", "elements", "size"])
 
-    return texts.select("id", "text").join(ids, "id", "left_semi").mapInArrow(run, "id long, sig binary")
+    return _of_ids(texts.select("id", "text"), ids).mapInArrow(run, "id long, elements binary, size long")
 
 
 def _mixed(keys: DataFrame, buckets: DataFrame, comps: DataFrame) -> DataFrame:
-    """(key, id, root, main, n) of the members of buckets with several components; ``main`` is the largest of them there."""
+    """(key, id, root, main) of the members of buckets with several components; ``main`` is the largest of them there."""
     members = keys.join(buckets.where("n > 2").select("key"), "key").join(comps, "id", "left").withColumn("root", F.coalesce("root", "id"))
     members = stored(members.select("key", "id", "root"), "members")
-    most = members.groupBy("key", "root").agg(F.count("*").alias("n")).groupBy("key").agg(F.max_by("root", F.struct("n", "root")).alias("main"), F.sum("n").alias("n"), F.count("*").alias("roots"))
-    out = stored(members.join(stored(most.where("roots > 1").drop("roots"), "mixed"), "key"), "mixed-members")
-    drop(members)
+    most = members.groupBy("key", "root").agg(F.count("*").alias("n")).groupBy("key").agg(F.max_by("root", F.struct("n", "root")).alias("main"), F.count("*").alias("roots"))
+    most = stored(most.where("roots > 1").drop("roots"), "mains")
+    out = stored(members.join(most, "key"), "mixed")
+    drop(members, most)
+    return out
+
+
+def shared_elements(one: list[np.ndarray], two: list[np.ndarray]) -> np.ndarray:
+    """How many elements each of the sets ``one`` shares with each of ``two``.
+
+    Elements that many pairs share are columns of a matrix product; the others are counted pair by pair.
+    """
+    n, m = len(one), len(two)
+    kinds, kind = np.unique(np.concatenate([*one, *two]), return_inverse=True)
+    owner = np.repeat(np.r_[np.arange(n), np.arange(m)], [len(x) for x in (*one, *two)])
+    left = np.arange(len(kind)) < sum(map(len, one))
+    a, b = (np.bincount(kind[side], minlength=len(kinds)) for side in (left, ~left))
+    common, out = a * b * 32 > n * m, np.zeros((n, m), np.float32)
+    order = np.argsort(kind, kind="stable")
+    for part in np.array_split(np.flatnonzero(common), -(-int(common.sum()) // 1024) or 1):
+        place = np.full(len(kinds), -1)
+        place[part] = np.arange(len(part))
+        sides = []
+        for side, size in ((left, n), (~left, m)):
+            some = np.flatnonzero(side & (place[kind] >= 0))
+            x = np.zeros((size, len(part)), np.float32)
+            x[owner[some], place[kind[some]]] = 1
+            sides.append(x)
+        out += sides[0] @ sides[1].T
+    mine = order[left[order] & (b[kind[order]] > 0) & ~common[kind[order]]]
+    theirs = order[~left[order] & (a[kind[order]] > 0) & ~common[kind[order]]]
+    begin = np.searchsorted(kind[theirs], kind[mine])
+    times = b[kind[mine]]
+    ends = np.cumsum(times)
+    for i in range(0, int(ends[-1]) if len(ends) else 0, 1 << 21):  # the pairs in pieces
+        j = np.arange(i, min(i + (1 << 21), int(ends[-1])))
+        at = np.searchsorted(ends, j, "right")
+        other = begin[at] + j - (ends - times)[at]
+        out += np.bincount(owner[mine[at]] * m + owner[theirs[other]], minlength=n * m).reshape(n, m)
+    return out
+
+
+def spanning_links(near: np.ndarray, mine: np.ndarray, theirs: np.ndarray) -> list[tuple[int, int]]:
+    """Of the pairs (i, j) with ``near``, as many as connect the components ``mine`` of the i and ``theirs`` of the j that they connect."""
+    roots, label = np.unique(np.concatenate([mine, theirs]), return_inverse=True)
+    own, others, label = label[: len(mine)], label[len(mine) :], np.arange(len(roots))
+    out = []
+    for i in range(len(mine)):
+        at = np.flatnonzero(near[i])
+        for found, first in zip(*np.unique(label[others[at]], return_index=True), strict=True):
+            if found != label[own[i]]:
+                out.append((i, int(at[first])))
+                label[label == found] = label[own[i]]
     return out
 
 
-def _across(rows: DataFrame, sigs: DataFrame, bound: float, first: int | None) -> DataFrame:
-    """Pairs (a, b) of one bucket and different components whose signatures agree in ``bound`` of the registers.
+def _across(rows: DataFrame, sets: DataFrame, threshold: float) -> DataFrame:
+    """Links (a, b) between the components of each bucket, enough to connect those that any pair of its members links.
 
-    Those outside a bucket's largest component ask, in blocks, chunks of the bucket, so no task holds a whole
-    bucket. With ``first`` each one names that many of its best matches in a chunk only.
+    Those outside a bucket's largest component are compared with all members by their whole multisets. They meet
+    in blocks of askers and chunks of members, both of bounded rows and bytes, so no task holds a bucket, and a
+    group gives fewer links than it has askers.
     """
+    rows = stored(rows.join(sets.select("id", "size"), "id"), "sized")
     asking = F.col("root") != F.col("main")
-    askers = rows.where(asking).groupBy("key").agg(F.ceil(F.count("*") / _BLOCK).alias("blocks"))
-    rows = rows.withColumn("chunks", F.ceil(F.col("n") / _CHUNK)).join(stored(askers, "askers"), "key")
-    number = lambda c: F.sequence(F.lit(0).cast("long"), F.col(c) - 1)
-    base = rows.select("key", "id", "root", F.explode(number("blocks")).alias("block"), F.pmod(F.xxhash64("id", F.lit(7)), F.col("chunks")).alias("chunk"), F.lit(False).alias("asks"))
-    asks = rows.where(asking).select("key", "id", "root", F.pmod(F.xxhash64("id"), F.col("blocks")).alias("block"), F.explode(number("chunks")).alias("chunk"), F.lit(True).alias("asks"))
-    rows = base.unionByName(asks).join(sigs, "id")
-
-    def pairs(group: pd.DataFrame) -> pd.DataFrame:
+    number = lambda n, size: F.ceil(F.greatest(F.sum(n) / _GROUP, F.sum(size) / _GROUP_BYTES, F.lit(1)))
+    deal = stored(rows.groupBy("key").agg(number(F.lit(1), F.col("size")).alias("chunks"), number(asking.cast("int"), F.when(asking, F.col("size"))).alias("blocks")), "deal")
+    rows = rows.join(deal, "key")
+    each = lambda c: F.explode(F.sequence(F.lit(0).cast("long"), F.col(c) - 1))
+    base = rows.select("key", "id", "root", each("blocks").alias("block"), F.pmod(F.xxhash64("id", F.lit(7)), F.col("chunks")).alias("chunk"), F.lit(False).alias("asks"))
+    asks = rows.where(asking).select("key", "id", "root", F.pmod(F.xxhash64("id"), F.col("blocks")).alias("block"), each("chunks").alias("chunk"), F.lit(True).alias("asks"))
+
+    def links(group: pd.DataFrame) -> pd.DataFrame:
         one, two = group[group.asks], group[~group.asks]
         out: list[tuple[int, int]] = []
         if len(one) and len(two):
-            table = np.frombuffer(b"".join(two.sig), np.uint16).reshape(len(two), -1)
-            ids, roots = two.id.to_numpy(), two.root.to_numpy()
-            for i, root, sig in zip(one.id, one.root, one.sig, strict=True):
-                share = (table == np.frombuffer(sig, np.uint16)).mean(axis=1)
-                share[roots == root] = 0
-                near = np.flatnonzero(share >= bound)
-                if first and len(near) > first:
-                    near = near[np.argsort(-share[near], kind="stable")[:first]]
-                out += [(max(i, j), min(i, j)) for j in ids[near].tolist()]
+            sets_a, sets_b = ([np.frombuffer(x, np.uint64) for x in side.elements] for side in (one, two))
+            both = shared_elements(sets_a, sets_b).astype(np.float64)
+            size = lambda sets: np.array([len(x) for x in sets], np.float64)
+            near = both >= (threshold - 1e-12) * (size(sets_a)[:, None] + size(sets_b) - both)
+            ids = one.id.to_numpy(), two.id.to_numpy()
+            out = [(max(x), min(x)) for x in ((int(ids[0][i]), int(ids[1][j])) for i, j in spanning_links(near, one.root.to_numpy(), two.root.to_numpy()))]
         return pd.DataFrame(out, columns=["a", "b"], dtype="int64")
 
-    return rows.groupBy("key", "block", "chunk").applyInPandas(pairs, "a long, b long").distinct()
+    rows = base.unionByName(asks).join(sets.select("id", "elements"), "id")
+    return rows.groupBy("key", "block", "chunk").applyInPandas(links, "a long, b long")
 
 
-def near_duplicates(docs: DataFrame, k: int = 5, threshold: float = 0.8, bands: int = BANDS, per_band: int = ROWS) -> DataFrame:
-    """doc_id and class_id (the smallest doc_id of its class) of every row of ``docs`` (doc_id, text)."""
+def _id() -> Column:
+    """The doc_id, or a number below all of them, one for each text."""
+    return F.coalesce(F.col("doc_id").cast("long"), F.lit(-(2**63)) + F.pmod(F.xxhash64(F.col("text").cast("string")), F.lit(2**62)))
+
+
+def _classes(docs: DataFrame, k: int, threshold: float, bands: int, per_band: int) -> DataFrame:
+    """doc_id, id and root, the smallest id of its class, of every row."""
     ship(docs.sparkSession)
     margin = 5 * (threshold * (1 - threshold) / (bands * per_band)) ** 0.5
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    rows = rows.withColumn("id", F.coalesce("doc_id", F.lit(_NULL_ID)))
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), _id().alias("id"))
     texts = rows.where(F.col("text").isNotNull())
-    keyed = texts.select("id", F.md5("text").alias("key"))
+    keyed = texts.select("id", F.xxhash64("text").alias("row"), F.md5("text").alias("key"))
     first = keyed.groupBy("key").agg(F.min("id").alias("rep"), F.max("id").alias("high")).where("rep < high")
-    copies = stored(keyed.join(first, "key").where("id > rep").groupBy("id").agg(F.min("rep").alias("rep")), "copies")
+    copies = stored(keyed.join(stored(first, "shared"), "key").where("id > rep").select("id", "row", "rep").distinct(), "copies")
 
-    sigs = stored(sign(texts, k, bands, per_band), "sigs").join(copies.select("id"), "id", "left_anti")
+    signed = stored(sign(texts.withColumn("row", F.xxhash64("text")), k, bands, per_band), "signed")
+    sigs = stored(signed.join(copies.select("id", "row"), ["id", "row"], "left_anti").drop("row"), "sigs")
+    drop(signed)
     keys = sigs.select("id", F.explode("bands").alias("key"))
-    buckets = keys.groupBy("key").agg(F.min("id").alias("low"), F.count("*").alias("n")).where("n > 1")
-    buckets = stored(buckets, "buckets")
+    buckets = stored(keys.groupBy("key").agg(F.min("id").alias("low"), F.count("*").alias("n")).where("n > 1"), "buckets")
     star = keys.join(buckets.select("key", "low"), "key").where("id != low").groupBy(F.col("id").alias("a"), F.col("low").alias("b")).agg(F.count("*").alias("hits"))
     star = stored(star, "star")
     best = star.groupBy("a").agg(F.max_by("b", F.struct("hits", "b")).alias("b"))
     check = lambda pairs: verified(pairs, sigs, texts, k, threshold, margin)
 
-    links = check(best)
+    # a row that is a copy and another one of its id belong together
+    twice = copies.join(sigs.select("id"), "id", "left_semi").select(F.col("id").alias("a"), F.col("rep").alias("b"))
+    links = stored(check(best).unionByName(twice), "links")
     comps = components(links)
     root = lambda x: comps.select(F.col("id").alias(x), F.col("root").alias(f"root_{x}"))
     rest = star.select("a", "b").join(best, ["a", "b"], "left_anti").join(root("a"), "a", "left").join(root("b"), "b", "left")
     rest = rest.where(F.coalesce("root_a", "a") != F.coalesce("root_b", "b")).select("a", "b")
     links = links.unionByName(check(rest))
     comps = components(links)
-    bound = threshold - 4 * (threshold * (1 - threshold) / _LONG) ** 0.5
     mixed = _mixed(keys, buckets, comps)
     if not mixed.isEmpty():
-        long = stored(_long_signatures(texts, mixed.select("id").distinct(), k), "long")
-        links = links.unionByName(verified(_across(mixed, long, bound, _FIRST), None, texts, k, threshold, margin))
+        sets = stored(_elements(texts, mixed.select("id"), k), "elements")
+        links = links.unionByName(stored(_across(mixed, sets, threshold), "across"))
         comps = components(links)
-        mixed = _mixed(keys, buckets, comps)
-        last = verified(_across(mixed, long, bound, None), None, texts, k, threshold, margin)
-        if not last.isEmpty():
-            comps = components(links.unionByName(last))
+        drop(sets)
+    drop(sigs, buckets, star, mixed)
 
     # equal texts follow their representative; a representative follows its component
-    out = rows.select("doc_id", "id").join(copies, "id", "left").withColumn("rep", F.coalesce("rep", "id"))
+    out = rows.select("doc_id", "id").join(copies.groupBy("id").agg(F.min("rep").alias("rep")), "id", "left").withColumn("rep", F.coalesce("rep", "id"))
     out = out.join(comps.select(F.col("id").alias("rep"), "root"), "rep", "left")
-    of = F.coalesce("root", "rep")
-    return out.select("doc_id", F.when(of != _NULL_ID, of).alias("class_id"))
+    return out.select("doc_id", "id", F.coalesce("root", "rep").alias("root"))
 
 
-def deduplicated(docs: DataFrame, **options) -> DataFrame:
-    """The rows of ``docs`` whose document is the first of its class."""
-    classes = near_duplicates(docs, **options)
-    first = classes.where(F.col("doc_id").eqNullSafe(F.col("class_id"))).select(F.col("doc_id").alias("first_id")).distinct()
-    return docs.join(first, docs["doc_id"].cast("long").eqNullSafe(F.col("first_id")), "left_semi")
+def near_duplicates(docs: DataFrame, k: int = 5, threshold: float = 0.8, bands: int = BANDS, per_band: int = ROWS) -> DataFrame:
+    """doc_id and class_id (the smallest doc_id of its class) of every row of ``docs`` (doc_id, text)."""
+    out = _classes(docs, k, threshold, bands, per_band)
+    return out.select("doc_id", F.when(F.col("root") >= _LEAST, F.col("root")).alias("class_id"))
+
+
+def deduplicated(docs: DataFrame, k: int = 5, threshold: float = 0.8, bands: int = BANDS, per_band: int = ROWS) -> DataFrame:
+    """The rows of ``docs`` whose document is the first of its class; of rows that share an id and a class, one."""
+    first = stored(_classes(docs, k, threshold, bands, per_band).where("id = root").groupBy("id").agg(F.count("*").alias("n")), "kept-ids")
+    if not first.where("n > 1").isEmpty():  # a copy with its id; its rows alone move
+        rows = docs.withColumn("dedup_id", _id())
+        twice = first.where("n > 1").select(F.col("id").alias("dedup_id"))
+        one = rows.join(twice, "dedup_id", "left_semi").withColumn("dedup_row", F.xxhash64(F.col("text").cast("string")))
+        least = one.groupBy("dedup_id").agg(F.min("dedup_row").alias("dedup_row"))
+        one = one.join(least, ["dedup_id", "dedup_row"], "left_semi").dropDuplicates(["dedup_id"])
+        alone = rows.join(first.where("n = 1").select(F.col("id").alias("dedup_id")), "dedup_id", "left_semi")
+        return alone.unionByName(one.drop("dedup_row")).select(*docs.columns)
+    return docs.join(first.select(F.col("id").alias("first_id")), _id() == F.col("first_id"), "left_semi")
