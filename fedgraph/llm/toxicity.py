@@ -8,15 +8,15 @@ the blame, so training on documents also learns which sentences offend.
 
 Sentences end at a line break or at ``.``, ``!`` or ``?`` before white space.
 
-The model is fitted on a bounded sample of the labelled rows, ``sample`` of
-them at most in expectation, chosen by a hash of the id; it is ``2**bits``
-numbers whatever the corpus. Scores use the text alone.
+The model is fitted on a bounded sample of the labelled rows: ``sample`` of them in expectation, and of these, in the
+order of a hash of the id, ``sample_bytes`` of text. One task fits it, so the driver holds the model alone,
+``2**bits`` numbers whatever the corpus. Scores use the text alone.
 
 Defined cases: a null or empty text, or one without words, has no sentences and
 gets the model's floor, the probability that the noisy-or leaves to a document without
-an offending sentence; with no labelled row all scores are that floor; label
-rows that repeat an id count each; a null label is no label; further columns
-are ignored.
+an offending sentence; with no labelled row all scores are that floor, with labels of one kind the share of
+toxic ones (within the floor's bounds); label rows that repeat an id count each; a null label is no label; further
+columns are ignored.
 """
 
 from __future__ import annotations
@@ -30,7 +30,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .shared import ship
-from .words import Words, hash_spans, mix, parts, split_words, text_bytes
+from .words import Words, hash_spans, mix, parts, split_words, text_bytes, up_to
 
 _ENDS = np.zeros(256, bool)
 _ENDS[[ord(c) for c in ".!?"]] = True
@@ -38,7 +38,7 @@ _STRIP = np.zeros(256, bool)
 _STRIP[[ord(c) for c in ".,;:!?\"'()[]"]] = True
 _LOWER = np.arange(256, dtype=np.uint8)
 _LOWER[65:91] += 32
-SAMPLE = 8_000
+SAMPLE, SAMPLE_BYTES = 20_000, 64 << 20
 _STEM = 5
 
 
@@ -48,6 +48,7 @@ class Model:
     bias: float
     floor: float
     threshold: float = 0.5
+    learned: bool = True  #: else every score is the floor
 
 
 def sentences(words: Words) -> tuple[np.ndarray, np.ndarray]:
@@ -82,7 +83,7 @@ def _sums(values: np.ndarray, at: np.ndarray) -> np.ndarray:
     return np.add.reduceat(values, at) if len(at) else np.zeros(0)
 
 
-def fit(texts: list[str], labels: np.ndarray, bits: int, rounds: int = 300, rate: float = 0.2, decay: float = 3e-5, floor: float = 0.02, lift: float = 1.3) -> Model:
+def fit(texts: list[str] | pa.Array, labels: np.ndarray, bits: int, rounds: int = 300, rate: float = 0.2, decay: float = 3e-5, floor: float = 0.02, lift: float = 1.3) -> Model:
     """Maximum likelihood of document labels under the noisy-or, by Adam on the whole sample.
 
     Only features that toxic documents hold ``lift`` times as often as documents at large, and two at least, get a weight.
@@ -90,10 +91,12 @@ def fit(texts: list[str], labels: np.ndarray, bits: int, rounds: int = 300, rate
     w, bias = np.zeros(1 << bits), -4.0
     y = labels.astype(float)
     if not len(y) or y.min() == y.max():
-        return Model(w.astype(np.float32), -8.0, float(np.clip(y.mean() if len(y) else floor, floor, 0.98)))
+        return Model(w.astype(np.float32), bias, float(np.clip(y.mean() if len(y) else floor, floor, 1 - floor)), learned=False)
+    texts = pa.array(texts, pa.large_string())
+
     def pieces() -> Iterator[tuple]:
         before = 0
-        for part in parts([pa.RecordBatch.from_arrays([pa.array(texts, pa.large_string())], ["text"])], "text", 1 << 20):
+        for part in parts([pa.RecordBatch.from_arrays([texts], ["text"])], "text", 1 << 20):
             yield before, *features(part.column("text"), bits)
             before += part.num_rows
 
@@ -103,7 +106,7 @@ def fit(texts: list[str], labels: np.ndarray, bits: int, rounds: int = 300, rate
             pairs = np.unique(doc[sentence] << bits | x)
             held += np.bincount(pairs & (1 << bits) - 1, minlength=1 << bits)
             toxic_held += np.bincount(pairs[y[before + (pairs >> bits)] > 0] & (1 << bits) - 1, minlength=1 << bits)
-    # only what goes with toxic documents can tell of them; the rest isn't held, so the driver needs little memory
+    # only what goes with toxic documents can tell of them; the rest isn't held, so little memory is needed
     useful = (toxic_held >= 2) & (toxic_held > lift * held * y.mean())
     kept, docs, n = [], [], 0
     for before, f, sentence, doc, at in pieces():
@@ -139,21 +142,33 @@ def score(texts: pa.Array, model: Model) -> tuple[np.ndarray, np.ndarray, np.nda
     bits = len(model.weights).bit_length() - 1
     f, _, doc, at = features(texts, bits)
     w = model.weights
-    p = 1 / (1 + np.exp(-np.clip(_sums((w[f[0]] + w[f[1]]).astype(float), at) + model.bias, -15, 15)))
+    p = 1 / (1 + np.exp(-np.clip(_sums((w[f[0]] + w[f[1]]).astype(float), at) + model.bias, -15, 15))) * model.learned
     clean = np.bincount(doc, np.log1p(-p), len(texts)) + np.log1p(-model.floor)
     return np.clip(-np.expm1(clean), 0, 1), p, doc, at
 
 
-def train(docs: DataFrame, labels: DataFrame, keep: Column | None = None, sample: int = SAMPLE, bits: int = 18) -> Model:
+def train(docs: DataFrame, labels: DataFrame, keep: Column | None = None, sample: int = SAMPLE, bits: int = 18, sample_bytes: int = SAMPLE_BYTES) -> Model:
     """Fits on a sample of labelled documents; ``keep`` may leave documents out (a held-out fold)."""
+    ship(docs.sparkSession)
     marks = labels.where(F.col("toxic").isNotNull() & F.col("doc_id").isNotNull()).select(F.col("doc_id").cast("long").alias("doc_id"), F.col("toxic").cast("int").alias("toxic"))
     marks = marks.where(keep) if keep is not None else marks
     n = marks.count()
     if n > sample:
         marks = marks.where(F.pmod(F.xxhash64("doc_id", F.lit("sample")), F.lit(1 << 30)) < int(sample / n * (1 << 30)))
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).where(F.col("text").isNotNull())
-    rows = marks.join(texts, "doc_id").select("doc_id", "toxic", "text").toArrow().sort_by([("doc_id", "ascending"), ("toxic", "ascending")])
-    return fit(rows["text"].to_pylist(), rows["toxic"].to_numpy(), bits)
+    rows = marks.join(texts, "doc_id").select("text", "toxic", F.xxhash64("doc_id", F.lit("order")).alias("order"))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = list(up_to(batches, "text", sample_bytes))
+        if held:
+            rows = pa.Table.from_batches(held).combine_chunks()
+            held.clear()
+            texts = rows["text"].cast(pa.large_string()).combine_chunks()
+            model = fit(texts, rows["toxic"].to_numpy(), bits)
+            yield pa.RecordBatch.from_pydict({"weights": [model.weights.tobytes()], "bias": [model.bias], "floor": [model.floor], "learned": [model.learned]})
+
+    got = rows.repartition(1).sortWithinPartitions("order", "toxic", "text").select("text", "toxic").mapInArrow(run, "weights binary, bias double, floor double, learned boolean").first()
+    return Model(np.frombuffer(got.weights, np.float32), got.bias, got.floor, learned=got.learned) if got else fit([], np.zeros(0), bits)
 
 
 def _ready(docs: DataFrame, model: Model) -> tuple[DataFrame, object]:
