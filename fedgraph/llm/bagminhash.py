@@ -50,7 +50,7 @@ BANDS, ROWS = 28, 4
 _GOLD = np.uint64(0x9E3779B97F4A7C15)
 _LEAST = -(2**62)
 _GROUP, _GROUP_BYTES = 512, 32 << 20
-_FEW_IDS = 1_000_000
+_FEW_IDS = 250_000
 
 
 def shingles(words: Words, k: int = 5) -> tuple[np.ndarray, np.ndarray]:
@@ -279,16 +279,15 @@ def _across(rows: DataFrame, sets: DataFrame, threshold: float) -> DataFrame:
     return rows.groupBy("key", "block", "chunk").applyInPandas(links, "a long, b long")
 
 
-def _id() -> Column:
+def _id(known: Column | None = None) -> Column:
     """The doc_id, or a number below all of them, one for each text."""
-    return F.coalesce(F.col("doc_id").cast("long"), F.lit(-(2**63)) + F.pmod(F.xxhash64(F.col("text").cast("string")), F.lit(2**62)))
+    return F.coalesce(F.col("doc_id").cast("long") if known is None else known, F.lit(-(2**63)) + F.pmod(F.xxhash64(F.col("text").cast("string")), F.lit(2**62)))
 
 
-def _classes(docs: DataFrame, k: int, threshold: float, bands: int, per_band: int) -> DataFrame:
-    """doc_id, id and root, the smallest id of its class, of every row."""
-    ship(docs.sparkSession)
+def _classes(rows: DataFrame, k: int, threshold: float, bands: int, per_band: int) -> DataFrame:
+    """doc_id, id and root, the smallest id of its class, of every row of (doc_id, text, id)."""
+    ship(rows.sparkSession)
     margin = 5 * (threshold * (1 - threshold) / (bands * per_band)) ** 0.5
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), _id().alias("id"))
     texts = rows.where(F.col("text").isNotNull())
     keyed = texts.select("id", F.xxhash64("text").alias("row"), F.md5("text").alias("key"))
     first = keyed.groupBy("key").agg(F.min("id").alias("rep"), F.max("id").alias("high")).where("rep < high")
@@ -329,19 +328,47 @@ def _classes(docs: DataFrame, k: int, threshold: float, bands: int, per_band: in
 
 def near_duplicates(docs: DataFrame, k: int = 5, threshold: float = 0.8, bands: int = BANDS, per_band: int = ROWS) -> DataFrame:
     """doc_id and class_id (the smallest doc_id of its class) of every row of ``docs`` (doc_id, text)."""
-    out = _classes(docs, k, threshold, bands, per_band)
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), _id().alias("id"))
+    out = _classes(rows, k, threshold, bands, per_band)
     return out.select("doc_id", F.when(F.col("root") >= _LEAST, F.col("root")).alias("class_id"))
 
 
 def deduplicated(docs: DataFrame, k: int = 5, threshold: float = 0.8, bands: int = BANDS, per_band: int = ROWS) -> DataFrame:
-    """The rows of ``docs`` whose document is the first of its class; of rows that share an id and a class, one."""
-    first = stored(_classes(docs, k, threshold, bands, per_band).where("id = root").groupBy("id").agg(F.count("*").alias("n")), "kept-ids")
-    if not first.where("n > 1").isEmpty():  # a copy with its id; its rows alone move
-        rows = docs.withColumn("dedup_id", _id())
-        twice = first.where("n > 1").select(F.col("id").alias("dedup_id"))
-        one = rows.join(twice, "dedup_id", "left_semi").withColumn("dedup_row", F.xxhash64(F.col("text").cast("string")))
-        least = one.groupBy("dedup_id").agg(F.min("dedup_row").alias("dedup_row"))
-        one = one.join(least, ["dedup_id", "dedup_row"], "left_semi").dropDuplicates(["dedup_id"])
-        alone = rows.join(first.where("n = 1").select(F.col("id").alias("dedup_id")), "dedup_id", "left_semi")
-        return alone.unionByName(one.drop("dedup_row")).select(*docs.columns)
-    return docs.join(first.select(F.col("id").alias("first_id")), _id() == F.col("first_id"), "left_semi")
+    """The rows of ``docs`` that are the first of their class, one of each. Here rows that share a ``doc_id`` are
+    documents each if their texts differ: no text goes with another one's class."""
+    text = F.xxhash64(F.col("text").cast("string"))
+    rows = docs.withColumn("dedup_id", _id())
+    several = rows.groupBy("dedup_id").agg(F.min(text).alias("dedup_text"), F.max(text).alias("high")).where("dedup_text != high").drop("high")
+    several = stored(several, "several")
+    if not several.isEmpty():  # all but one of an id are known by their text
+        rows = rows.join(several, "dedup_id", "left")
+        rows = rows.withColumn("dedup_id", F.when(text != F.col("dedup_text"), _id(F.lit(None))).otherwise(F.col("dedup_id"))).drop("dedup_text")
+    plain = rows.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.col("dedup_id").alias("id"))
+    first = stored(_classes(plain, k, threshold, bands, per_band).where("id = root").groupBy(F.col("id").alias("dedup_id")).agg(F.count("*").alias("n")), "kept-ids")
+    kept = rows.join(first.where("n = 1").select("dedup_id"), "dedup_id", "left_semi")
+    if not first.where("n > 1").isEmpty():  # copies with one id; these rows alone move
+        kept = kept.unionByName(rows.join(first.where("n > 1").select("dedup_id"), "dedup_id", "left_semi").dropDuplicates(["dedup_id"]))
+    return kept.select(*docs.columns)
+
+
+#: All pairs that share a window, and everything that they lead to.
+ORACLE = r"""
+WITH RECURSIVE d AS (
+  SELECT doc_id, text, regexp_extract_all(text, '[^\x20\x09-\x0D]+') AS words FROM documents WHERE text IS NOT NULL
+), s AS (
+  SELECT doc_id, md5(array_to_string(words[i + 1:i + 5], ' ')) AS h, count(*) AS c
+  FROM (SELECT doc_id, words, unnest(range(0, greatest(len(words) - 4, 1))) AS i FROM d WHERE len(words) > 0) GROUP BY ALL
+), n AS (
+  SELECT doc_id, sum(c) AS n FROM s GROUP BY doc_id
+), shared AS (
+  SELECT a.doc_id AS a, b.doc_id AS b, sum(least(a.c, b.c)) AS low FROM s a JOIN s b ON a.h = b.h AND a.doc_id < b.doc_id GROUP BY ALL
+), links AS (
+  SELECT a, b FROM shared JOIN n x ON x.doc_id = a JOIN n y ON y.doc_id = b WHERE low >= 0.8 * (x.n + y.n - low)
+  UNION SELECT a.doc_id, b.doc_id FROM d a JOIN d b ON a.text = b.text AND a.doc_id < b.doc_id
+), both_ways AS (
+  SELECT a, b FROM links UNION SELECT b, a FROM links
+), reach AS (
+  SELECT DISTINCT doc_id AS a, doc_id AS b FROM documents UNION SELECT r.a, l.b FROM reach r JOIN both_ways l ON r.b = l.a
+)
+SELECT doc_id, class_id FROM documents JOIN (SELECT a, min(b) AS class_id FROM reach GROUP BY a) ON a = doc_id
+"""

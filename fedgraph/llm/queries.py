@@ -69,4 +69,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op2_line_dedup": linededup.ORACLE}
+    return {"op2_line_dedup": linededup.ORACLE, "op3_url_filter": urlfilter.ORACLE, "op6_substring_dedup": substring.ORACLE, "op8_bagminhash": bagminhash.ORACLE}
