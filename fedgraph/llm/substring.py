@@ -10,24 +10,28 @@ one length is looked at in the next:
    a window can repeat only if its pick does. Picks are few: about two in each
    ``length / 2`` words.
 2. Windows of twice that length are made only where the pick repeats in another
-   document, and those are judged exactly, by a 128-bit key.
-3. With ``levels`` above 1 the windows that repeat are doubled again, a pair of
+   document, and those are judged by a key of 96 bits: two hashes of words that have nothing in common, each summed
+   to a polynomial of its own. What repeats is known by its key alone; unequal windows share one with odds of about
+   2**-96 a pair.
+3. ``longest_repeats`` doubles the windows that repeat again, a pair of
    adjoining ones at a time, until no candidate survives; this finds how long
-   the repeated passages are.
+   the repeated passages are. ``dedup_substrings`` needs no more than step 2.
 
 Texts that are equal as a whole share their windows, so only the first of each
-enters; the others hold nothing that isn't in it.
+enters; the others hold nothing that isn't in it. A window that very many documents hold is counted by partial
+sums, and the join of its occurrences with its first one is a join of two stored tables, which adaptive execution splits.
 
 Defined cases: a null or empty text has no words; a text of fewer than
 ``length`` words loses nothing; rows of equal ``doc_id`` count as one document
-(a repeat inside it is kept); a null ``doc_id`` comes before all others;
-further columns are ignored.
+(a repeat inside it is kept), though each loses its own words; rows without ``doc_id`` come before all others, in the
+order of a hash of their texts, and ids below -2**62 aren't provided for; further columns are ignored.
 """
 
 from __future__ import annotations
 
 import hashlib
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -35,10 +39,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .shared import drop, ship, stored
-from .words import Words, parts, split_words, windows
+from .words import Words, hash_spans, parts, split_words, windows
 
 _SECOND = 0xD1342543DE82EF95
-_NULL_ID = -(2**63)
+_LEAST = -(2**62)
 
 
 def _smallest(values: np.ndarray, doc: np.ndarray, span: int) -> tuple[np.ndarray, np.ndarray]:
@@ -64,20 +68,19 @@ def _picks(words: Words, length: int) -> tuple[np.ndarray, np.ndarray, np.ndarra
     return h[at], doc[start], pos[start], at
 
 
-def repeated_windows(docs: DataFrame, length: int = 50, without: DataFrame | None = None) -> DataFrame:
-    """(id, start): windows of ``length`` words that also start in a document of smaller id.
+def candidate_windows(docs: DataFrame, length: int, without: DataFrame | None = None) -> DataFrame:
+    """(one, two, id, row, start): the keys of all windows of ``length`` words whose pick another document has too; stored.
 
-    ``docs`` has id and text; ``without`` holds ids of documents to leave out.
+    ``docs`` has id, text and row, a hash of the text that tells rows of one id apart; ``without`` holds ids to leave out.
     """
-    rows = docs.select("id", "text")
+    rows = docs.select("id", "row", "text")
 
     def picks(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in parts(batches, "text"):
             h, doc, _, _ = _picks(split_words(batch.column("text")), length)
             if len(h):
-                ids = batch.column("id").to_numpy()
                 keep = np.r_[True, (h[1:] != h[:-1]) | (doc[1:] != doc[:-1])]
-                yield pa.RecordBatch.from_arrays([pa.array(h[keep].view(np.int64)), pa.array(ids[doc[keep]])], ["pick", "id"])
+                yield pa.RecordBatch.from_arrays([pa.array(h[keep].view(np.int64)), pa.array(batch.column("id").to_numpy()[doc[keep]])], ["pick", "id"])
 
     table = stored(rows.mapInArrow(picks, "pick long, id long"), "picks")
     found = table.join(without, "id", "left_anti") if without else table
@@ -99,64 +102,69 @@ def repeated_windows(docs: DataFrame, length: int = 50, without: DataFrame | Non
                 a, b = bounds[i], bounds[i + 1]
                 keep[a:b] = np.isin(pick[a:b], values[offsets[i] : offsets[i + 1]])
             if keep.any():
-                one, two = windows(words, length)[0], windows(words, length, _SECOND)[0]
-                ids = batch.column("id").to_numpy()
-                yield pa.RecordBatch.from_arrays([pa.array(one[keep].view(np.int64)), pa.array(two[keep].view(np.int64)), pa.array(ids[doc[keep]]), pa.array(pos[keep].astype(np.int32))], ["one", "two", "id", "start"])
-
-    long = stored(rows.join(wanted, "id").mapInArrow(candidates, "one long, two long, id long, start int"), "windows")
+                one = windows(words, length)[0]
+                words.hashes = hash_spans(words.data, words.start, words.end, second=True)
+                two = windows(words, length, _SECOND)[0]
+                of = [pa.array(batch.column(c).to_numpy()[doc[keep]]) for c in ("id", "row")]
+                short = (two[keep] >> np.uint64(32)).astype(np.uint32).view(np.int32)
+                yield pa.RecordBatch.from_arrays([pa.array(one[keep].view(np.int64)), pa.array(short), *of, pa.array(pos[keep].astype(np.int32))], ["one", "two", "id", "row", "start"])
+
+    long = stored(rows.join(wanted, "id").mapInArrow(candidates, "one long, two int, id long, row int, start int"), "windows")
     drop(wanted)
-    first = long.groupBy("one", "two").agg(F.min("id").alias("low"), F.max("id").alias("high")).where("low < high")
-    return long.join(first, ["one", "two"]).where(F.col("id") > F.col("low")).select("id", "start")
+    return long
+
+
+def _again(rows: DataFrame) -> DataFrame:
+    """(one, two, low): the keys that two documents have, and the smaller document; stored."""
+    first = rows.groupBy("one", "two").agg(F.min("id").alias("low"), F.max("id").alias("high")).where("low < high")
+    return stored(first.drop("high"), "first")
+
+
+def repeated_windows(docs: DataFrame, length: int = 50, without: DataFrame | None = None) -> DataFrame:
+    """(id, row, start): windows of ``length`` words that also start in a document of smaller id."""
+    long = candidate_windows(docs, length, without)
+    return long.join(_again(long), ["one", "two"]).where(F.col("id") > F.col("low")).select("id", "row", "start")
 
 
 def longest_repeats(docs: DataFrame, length: int = 50) -> DataFrame:
     """(doc_id, longest): the longest of the lengths ``length * 2**i`` at which the document shares a window."""
-    held: list[DataFrame] = []
-    at = stored(_both_sides(docs, length), "level")
+    ship(docs.sparkSession)
+    windows_ = candidate_windows(_known(docs).where(F.col("text").isNotNull()), length)
+    levels: list[DataFrame] = []
     size = length
     while True:
-        held.append(at.select("doc_id", F.lit(size).alias("longest")).distinct())
-        right = at.select("doc_id", (F.col("start") - size).alias("start"), F.col("one").alias("one_b"), F.col("two").alias("two_b"))
-        pairs = at.join(right, ["doc_id", "start"]).select("doc_id", "start", F.xxhash64("one", "one_b").alias("one"), F.xxhash64("two_b", "two").alias("two"))
-        again = pairs.groupBy("one", "two").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).where("low < high")
-        at = stored(pairs.join(again.select("one", "two"), ["one", "two"], "left_semi"), "level")
-        if at.isEmpty():
+        at = stored(windows_.join(_again(windows_), ["one", "two"], "left_semi"), "level")
+        if levels and at.isEmpty():
             break
+        levels.append(at.select("id", F.lit(size).alias("longest")).distinct())
+        right = at.select("id", "row", (F.col("start") - size).alias("start"), F.col("one").alias("one_b"), F.col("two").alias("two_b"))
+        windows_ = at.join(right, ["id", "row", "start"]).select("id", "row", "start", F.xxhash64("one", "one_b").alias("one"), F.xxhash64("two_b", "two").alias("two"))
         size *= 2
-    out = held[0]
-    for more in held[1:]:
-        out = out.unionByName(more)
-    return out.groupBy("doc_id").agg(F.max("longest").alias("longest"))
-
+    out = reduce(lambda a, b: a.unionByName(b), levels).groupBy("id").agg(F.max("longest").alias("longest"))
+    return out.select(F.when(F.col("id") >= _LEAST, F.col("id")).alias("doc_id"), "longest")
 
-def _both_sides(docs: DataFrame, length: int) -> DataFrame:
-    """(doc_id, start, one, two) of all windows that two documents share."""
-    ship(docs.sparkSession)
 
-    def all_windows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in parts(batches, "text"):
-            words = split_words(batch.column("text"))
-            one, doc, pos = windows(words, length)
-            two = windows(words, length, _SECOND)[0]
-            ids = batch.column("doc_id").to_numpy()
-            yield pa.RecordBatch.from_arrays([pa.array(ids[doc]), pa.array(pos.astype(np.int32)), pa.array(one.view(np.int64)), pa.array(two.view(np.int64))], ["doc_id", "start", "one", "two"])
-
-    every = docs.select("doc_id", "text").mapInArrow(all_windows, "doc_id long, start int, one long, two long")
-    again = every.groupBy("one", "two").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).where("low < high")
-    return every.join(again.select("one", "two"), ["one", "two"], "left_semi")
+def _known(docs: DataFrame) -> DataFrame:
+    """doc_id, text, id (a number below all others for null, one for each text) and row, a hash of the text."""
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    unknown = F.lit(-(2**63)) + F.pmod(F.xxhash64("text"), F.lit(2**62))
+    return rows.withColumn("id", F.coalesce("doc_id", unknown)).withColumn("row", F.hash("text"))
 
 
 def dedup_substrings(docs: DataFrame, length: int = 50) -> DataFrame:
     """doc_id, n_words, n_removed, kept (the words left, joined by one space) and kept_sha256 of every row."""
     ship(docs.sparkSession)
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    rows = rows.withColumn("id", F.coalesce("doc_id", F.lit(_NULL_ID)))
-    keyed = rows.where(F.col("text").isNotNull()).select("id", F.md5("text").alias("key"))
+    rows = _known(docs)
+    keyed = stored(rows.where(F.col("text").isNotNull()).select("id", "row", F.md5("text").alias("key")), "texts")
     first = keyed.groupBy("key").agg(F.min("id").alias("low"), F.max("id").alias("high")).where("low < high")
-    copies = stored(keyed.join(first, "key").where("id > low").select("id").distinct(), "copies")
-    starts = repeated_windows(rows.where(F.col("text").isNotNull()), length, copies)
-    starts = starts.groupBy("id").agg(F.collect_set("start").alias("starts"))
-    marks = starts.withColumn("whole", F.lit(False)).unionByName(copies.select("id", F.lit(None).cast("array<int>").alias("starts"), F.lit(True).alias("whole")))
+    copies = stored(keyed.join(stored(first, "shared"), "key").where("id > low").select("id", "row").distinct(), "copies")
+    # an id with another text too stays in
+    others = keyed.join(copies.select("id").distinct(), "id", "left_semi").join(copies, ["id", "row"], "left_anti")
+    without = copies.join(others.select("id"), "id", "left_anti").select("id")
+    starts = repeated_windows(rows.where(F.col("text").isNotNull()), length, without)
+    starts = starts.groupBy("id", "row").agg(F.collect_set("start").alias("starts")).withColumn("whole", F.lit(False))
+    marks = starts.join(copies, ["id", "row"], "left_anti").unionByName(copies.select("id", "row", F.lit(None).cast("array<int>").alias("starts"), F.lit(True).alias("whole")))
+    marks = stored(marks, "marks")
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in parts(batches, "text"):
@@ -179,5 +187,26 @@ def dedup_substrings(docs: DataFrame, length: int = 50) -> DataFrame:
             n, gone_n, kept_text, digest = zip(*out, strict=True)
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(n, pa.int64()), pa.array(gone_n, pa.int64()), pa.array(kept_text, pa.binary()).cast(pa.string()), pa.array(digest)], ["doc_id", "n_words", "n_removed", "kept", "kept_sha256"])
 
-    marked = rows.join(marks, "id", "left").select("doc_id", "text", "starts", "whole")
+    marked = rows.join(marks, ["id", "row"], "left").select("doc_id", "text", "starts", "whole")
     return marked.mapInArrow(cut, "doc_id long, n_words long, n_removed long, kept string, kept_sha256 string")
+
+
+ORACLE = r"""
+WITH d AS (
+  SELECT doc_id, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS words FROM documents
+), w AS (
+  SELECT doc_id, i AS pos, md5(array_to_string(words[i + 1:i + 50], ' ')) AS key
+  FROM (SELECT doc_id, words, unnest(range(0, len(words) - 49)) AS i FROM d)
+), late AS (
+  SELECT doc_id, pos FROM w QUALIFY doc_id > min(doc_id) OVER (PARTITION BY key)
+), gone AS (
+  SELECT DISTINCT doc_id, pos + k AS pos FROM late, (SELECT unnest(range(0, 50)) AS k)
+), each AS (
+  SELECT doc_id, unnest(words) AS word, unnest(range(0, len(words))) AS pos FROM d
+), kept AS (
+  SELECT e.doc_id, string_agg(e.word, ' ' ORDER BY e.pos) FILTER (WHERE g.pos IS NULL) AS kept, count(g.pos) AS m
+  FROM each e LEFT JOIN gone g ON g.doc_id = e.doc_id AND g.pos = e.pos GROUP BY e.doc_id
+)
+SELECT d.doc_id, len(words)::BIGINT AS n_words, coalesce(m, 0)::BIGINT AS n_removed, sha256(coalesce(kept, '')) AS kept_sha256
+FROM d LEFT JOIN kept ON kept.doc_id = d.doc_id
+"""
