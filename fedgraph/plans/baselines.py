@@ -103,6 +103,7 @@ def bound_join(r, b: Bound, counts, rank: dict[int, float] | None, take: int | N
                 rows = rows.join(df.select(*keys).distinct(), keys, "left_semi")
             df, size = r.kept.keep(join_on(df, rows, keys))
         r.trace.shipped[str(group)] += size
+        r.trace.moved[str(group)] += r.kept.size(df)
         r.trace.cards[str(group)] = size
         seen |= own
     return df

@@ -296,7 +296,7 @@ class _Run:
         results: dict[int, tuple[DataFrame, int]] = dict(zip(ready, frames, strict=True))
         for k in ready:
             trace.ask("subquery", eps[k])
-            self._note(k, parts, cards[k], results[k][1])
+            self._note(k, parts, cards[k], *results[k])
         wanted = set().union(set(), *(names[k] for k in late))
         found = schedule.Bindings(self.kept)
         if late and o.early_join and len(ready) > 1:
@@ -324,7 +324,7 @@ class _Run:
                 trace.plan.setdefault("block runs", []).append(len(runs))
             results[k] = self.kept.keep(df)
             schedule.note_bound(trace, at, values, o.block_size) if values else trace.ask("subquery", at)
-            self._note(k, parts, cards[k], results[k][1])
+            self._note(k, parts, cards[k], *results[k])
             found.update(results[k][0], names[k], set().union(set(), *(names[j] for j in todo)))
         rels = [schedule.relation(str(sorted(parts[k])), results[k][0], names[k], results[k][1], found) for k in sorted(results)]
         order, cost = joinorder.order_joins(rels, o.join_order)
@@ -344,8 +344,9 @@ class _Run:
             out.append((df, own))
         return out
 
-    def _note(self, k: int, parts, estimate: float, actual: int) -> None:
+    def _note(self, k: int, parts, estimate: float, df: DataFrame, actual: int) -> None:
         name = str(sorted(parts[k]))
+        self.trace.moved[name] += self.kept.size(df)
         self.trace.shipped[name] += actual
         self.trace.cards[name] = actual
         self.trace.estimates.append((name, len(parts[k]), estimate, actual))

@@ -39,6 +39,11 @@ class Kept:
         self.frames.append(df)
         return df, df.count()
 
+    @staticmethod
+    def size(df: DataFrame) -> int:
+        """The bytes of a kept result."""
+        return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+
     def release(self) -> None:
         for df in self.frames:
             df.unpersist()

@@ -25,6 +25,7 @@ class Trace:
     per_endpoint: Counter = field(default_factory=Counter)
     waves: list[dict[int, int]] = field(default_factory=list)  #: requests of each endpoint in steps that follow each other
     shipped: Counter = field(default_factory=Counter)  #: rows that left the endpoints, by subquery
+    moved: Counter = field(default_factory=Counter)  #: their bytes, as Spark keeps them
     seconds: Counter = field(default_factory=Counter)  #: by phase: sources, analysis, execution
     cards: dict[str, float] = field(default_factory=dict)
     estimates: list[tuple[str, int, float, int]] = field(default_factory=list)  #: subquery, patterns, estimate, actual
@@ -61,7 +62,11 @@ def q_error(estimate: float, actual: float) -> float:
 
 
 def network_seconds(trace: Trace, links: dict[int, tuple[float, float]], row_bytes: int = 64) -> float:
-    """Simulated network time: of each wave its slowest endpoint's round trips; and what was shipped over the mean link."""
+    """Simulated network time: of each wave its slowest endpoint's round trips; and what was shipped over the mean link.
+
+    ``row_bytes`` is for rows whose bytes weren't measured.
+    """
     trips = sum(max((n * links[ep][0] / 1000 for ep, n in wave.items()), default=0.0) for wave in trace.waves)
     mbps = sum(link[1] for link in links.values()) / max(len(links), 1)
-    return trips + sum(trace.shipped.values()) * row_bytes * 8 / (mbps * 1e6)
+    moved = sum(trace.moved.values()) or sum(trace.shipped.values()) * row_bytes
+    return trips + moved * 8 / (mbps * 1e6)
