@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import contextlib
 import shutil
 import tempfile
 import threading
@@ -12,6 +13,7 @@ from collections.abc import Callable, Hashable
 from pyspark.sql import DataFrame, SparkSession
 
 _LOCAL: str | None = None
+_MADE: list[str] = []
 _ONCE: dict[Hashable, str] = {}
 _LOCKS: dict[Hashable, threading.Lock] = {}
 
@@ -31,7 +33,20 @@ def shared_dir(spark: SparkSession) -> str:
 
 
 def new_path(spark: SparkSession, name: str) -> str:
-    return f"{shared_dir(spark)}/fedgraph/{name}-{uuid.uuid4().hex}"
+    """A folder for this application; it is deleted when that ends."""
+    path = f"{shared_dir(spark)}/fedgraph/{name}-{uuid.uuid4().hex}"
+    _MADE.append(path)
+    return path
+
+
+@atexit.register
+def _at_exit() -> None:
+    spark = SparkSession.getActiveSession()
+    if spark is not None and spark.sparkContext._jsc is not None:
+        for path in _MADE:
+            with contextlib.suppress(Exception):  # the session may have been stopped by others
+                where = spark._jvm.org.apache.hadoop.fs.Path(path)
+                where.getFileSystem(spark._jsc.hadoopConfiguration()).delete(where, True)
 
 
 def once(spark: SparkSession, key: Hashable, name: str, make: Callable[[], DataFrame]) -> DataFrame:
