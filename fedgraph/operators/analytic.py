@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from .containment import contains_join
+
 from .relational import Op, op
 
 OPS: dict[str, Op] = {}
@@ -136,17 +138,9 @@ def case_cast(t):
 
 @_op("SELECT doc_id AS d, item_id AS i FROM documents d, benchmark b WHERE contains(d.text, b.text)")
 def containment(t):
-    """Pairs by the hash of the item's first 40 characters at each place where a document has its first word, then verified."""
-    size = 40
-    items = t("benchmark").where(F.length("text") > 0).select(F.col("item_id").alias("i"), F.col("text").alias("x"), F.xxhash64(F.substring("text", 1, size)).alias("h"), F.length("text").alias("n"))
-    long, short = items.where(f"n >= {size}"), items.where(f"n < {size}")
-    docs = t("documents").select(F.col("doc_id").alias("d"), "text")
-    words = docs.select("d", "text", F.length("text").alias("len")).where(f"len >= {size}")
-    hashes = F.transform(F.sequence(F.lit(1), F.col("len") - size + 1), lambda k: F.xxhash64(F.substr("text", k, F.lit(size))))
-    hits = words.select("d", F.explode(F.array_distinct(hashes)).alias("h")).join(F.broadcast(long.select("h", "i")), "h").select("d", "i").distinct()
-    sure = hits.join(docs, "d").join(F.broadcast(items), "i").where(F.contains("text", "x")).select("d", "i")
-    few = docs.join(F.broadcast(short), F.contains("text", "x")).select("d", "i")
-    return sure.unionByName(few)
+    """Items that documents contain word for word."""
+    docs, items = t("documents").select(F.col("doc_id").alias("d"), "text"), t("benchmark").where(F.length("text") > 0).select(F.col("item_id").alias("i"), F.col("text").alias("x"))
+    return contains_join(docs, "text", items, "x").select("d", "i")
 
 
 @_op("SELECT q.vec_id AS q, v.vec_id AS v FROM embeddings q, embeddings v WHERE q.vec_id = 0 AND v.vec_id <> 0 ORDER BY list_inner_product(CAST(q.embedding AS DOUBLE[]), CAST(v.embedding AS DOUBLE[])) / sqrt(list_inner_product(CAST(v.embedding AS DOUBLE[]), CAST(v.embedding AS DOUBLE[]))) DESC LIMIT 10")

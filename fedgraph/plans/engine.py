@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import to_column
+from ..operators.containment import contains_join
 from ..sources.federation import Federation
 from . import cardinality, decompose, joinorder, locality, schedule, solutions, sources
 from .algebra import Const, Expr, Group, Query, Var, components
@@ -394,7 +395,7 @@ def recombine(b: Bound, part: list[int], local: DataFrame) -> DataFrame:
 
 def connect(left: DataFrame, a: set[str], right: DataFrame, b: set[str], filters: list[Expr]) -> DataFrame:
     """Two unconnected parts by the filters across them: an equality is an equi-join, a band a join by buckets,
-    all else a nested loop."""
+    a contained text one by hashes of its beginning, all else a nested loop."""
     for f in filters:
         if f.op == "=" and all(x.op == "var" for x in f.args):
             x, y = (e.args[0] for e in f.args)
@@ -406,6 +407,10 @@ def connect(left: DataFrame, a: set[str], right: DataFrame, b: set[str], filters
             x, y, width = band
             x, y = (x, y) if x in a else (y, x)
             return _where(band_join(left, x, right, y, width), filters)
+        if f.op == "contains" and all(x.op == "var" for x in f.args):
+            x, y = (e.args[0] for e in f.args)
+            out = contains_join(left, x, right, y) if x in a and y in b else contains_join(right, x, left, y)
+            return _where(out, [g for g in filters if g is not f])
     return _where(left.crossJoin(right), filters)
 
 
