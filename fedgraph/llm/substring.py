@@ -5,14 +5,14 @@ smallest ``doc_id`` that holds it. Shuffling every window of a corpus would move
 several times its size, so lengths grow by doubling and only what repeats at
 one length is looked at in the next:
 
-1. Of each window of ``length`` words one inner window of half that length is
-   picked, the one whose hash is smallest. Equal windows pick equal halves, so
+1. Of each window of ``length`` words one inner window of a quarter of that length is
+   picked, the one whose hash is smallest. Equal windows pick equal parts, so
    a window can repeat only if its pick does. Picks are few: about two in each
-   ``length / 2`` words.
-2. Windows of twice that length are made only where the pick repeats in another
-   document, and those are judged by a key of 96 bits: two hashes of words that have nothing in common, each summed
-   to a polynomial of its own. What repeats is known by its key alone; unequal windows share one with odds of about
-   2**-96 a pair.
+   ``3 * length / 4`` words.
+2. Where that pick repeats in another document it is extended: the window picks one of twice that length, a half. Only
+   where the half repeats too is it extended to the window itself, and that is judged by a key of 96 bits: two hashes
+   of words that have nothing in common, each summed to a polynomial of its own. What repeats is known by its key
+   alone; unequal windows share one with odds of about 2**-96 a pair.
 3. ``longest_repeats`` doubles the windows that repeat again, a pair of
    adjoining ones at a time, until no candidate survives; this finds how long
    the repeated passages are. ``dedup_substrings`` needs no more than step 2.
@@ -60,12 +60,27 @@ def _smallest(values: np.ndarray, doc: np.ndarray, span: int) -> tuple[np.ndarra
     return start, best[start]
 
 
-def _picks(words: Words, length: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """(hash of its pick, text, position) of every window of ``length`` words, and the hashes of all half windows."""
-    half = length // 2
-    h, doc, pos = windows(words, half)
-    start, at = _smallest(h, doc, length - half + 1)
-    return h[at], doc[start], pos[start], at
+def _picks(words: Words, length: int, size: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(hash, text, position): the inner window of ``size`` words that each window of ``length`` words picks."""
+    h, doc, pos = windows(words, size)
+    start, at = _smallest(h, doc, length - size + 1)
+    return h[at], doc[start], pos[start]
+
+
+def _wanted(pick: np.ndarray, doc: np.ndarray, lists: pa.ListArray, n: int) -> np.ndarray:
+    """Which picks are in their text's list."""
+    values, offsets = lists.flatten().to_numpy().view(np.uint64), np.asarray(lists.offsets) - lists.offsets[0].as_py()
+    bounds, keep = np.searchsorted(doc, np.arange(n + 1)), np.zeros(len(pick), bool)
+    for i in range(n):
+        a, b = bounds[i], bounds[i + 1]
+        keep[a:b] = np.isin(pick[a:b], values[offsets[i] : offsets[i + 1]])
+    return keep
+
+
+def _shared_picks(found: DataFrame) -> DataFrame:
+    """(id, picks): the picks of each document that another one has too; stored."""
+    shared = stored(found.groupBy("pick").agg(F.min("id").alias("low"), F.max("id").alias("high")).where("low < high").select("pick"), "shared-picks")
+    return stored(found.join(shared, "pick").groupBy("id").agg(F.collect_set("pick").alias("picks")), "wanted")
 
 
 def candidate_windows(docs: DataFrame, length: int, without: DataFrame | None = None) -> DataFrame:
@@ -74,33 +89,28 @@ def candidate_windows(docs: DataFrame, length: int, without: DataFrame | None =
     ``docs`` has id, text and row, a hash of the text that tells rows of one id apart; ``without`` holds ids to leave out.
     """
     rows = docs.select("id", "row", "text")
-
-    def picks(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in parts(batches, "text"):
-            h, doc, _, _ = _picks(split_words(batch.column("text")), length)
-            if len(h):
-                keep = np.r_[True, (h[1:] != h[:-1]) | (doc[1:] != doc[:-1])]
-                yield pa.RecordBatch.from_arrays([pa.array(h[keep].view(np.int64)), pa.array(batch.column("id").to_numpy()[doc[keep]])], ["pick", "id"])
-
-    table = stored(rows.mapInArrow(picks, "pick long, id long"), "picks")
-    found = table.join(without, "id", "left_anti") if without else table
-    shared = found.groupBy("pick").agg(F.min("id").alias("low"), F.max("id").alias("high")).where("low < high")
-    # which documents need a second look, and for which picks
-    wanted = found.join(shared.select("pick"), "pick", "left_semi").groupBy("id").agg(F.collect_set("pick").alias("picks"))
-    wanted = stored(wanted, "wanted")
-    drop(table)
+    sizes = [x for x in (length // 4, length // 2) if x] or [length]  # the levels before the last
+
+    def picks(level: int):
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for batch in parts(batches, "text"):
+                words = split_words(batch.column("text"))
+                h, doc, _ = _picks(words, length, sizes[level])
+                keep = np.ones(len(h), bool)
+                if level:
+                    keep = _wanted(*_picks(words, length, sizes[level - 1])[:2], batch.column("picks"), batch.num_rows)
+                h, doc = h[keep], doc[keep]
+                if len(h):
+                    new = np.r_[True, (h[1:] != h[:-1]) | (doc[1:] != doc[:-1])]
+                    yield pa.RecordBatch.from_arrays([pa.array(h[new].view(np.int64)), pa.array(batch.column("id").to_numpy()[doc[new]])], ["pick", "id"])
+
+        return run
 
     def candidates(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in parts(batches, "text"):
             words = split_words(batch.column("text"))
-            pick, doc, pos, _ = _picks(words, length)
-            lists = batch.column("picks")
-            values, offsets = lists.flatten().to_numpy().view(np.uint64), np.asarray(lists.offsets) - lists.offsets[0].as_py()
-            bounds = np.searchsorted(doc, np.arange(batch.num_rows + 1))
-            keep = np.zeros(len(pick), bool)
-            for i in range(batch.num_rows):
-                a, b = bounds[i], bounds[i + 1]
-                keep[a:b] = np.isin(pick[a:b], values[offsets[i] : offsets[i + 1]])
+            pick, doc, pos = _picks(words, length, sizes[-1])
+            keep = _wanted(pick, doc, batch.column("picks"), batch.num_rows)
             if keep.any():
                 one = windows(words, length)[0]
                 words.hashes = hash_spans(words.data, words.start, words.end, second=True)
@@ -109,6 +119,13 @@ def candidate_windows(docs: DataFrame, length: int, without: DataFrame | None =
                 short = (two[keep] >> np.uint64(32)).astype(np.uint32).view(np.int32)
                 yield pa.RecordBatch.from_arrays([pa.array(one[keep].view(np.int64)), pa.array(short), *of, pa.array(pos[keep].astype(np.int32))], ["one", "two", "id", "row", "start"])
 
+    wanted = None
+    for level in range(len(sizes)):
+        # which documents need a look at the next level, and for which picks
+        source = rows if wanted is None else rows.join(wanted, "id")
+        found = stored(source.mapInArrow(picks(level), "pick long, id long"), "picks")
+        before, wanted = wanted, _shared_picks(found.join(without, "id", "left_anti") if without and not level else found)
+        drop(found, *([before] if before else []))
     long = stored(rows.join(wanted, "id").mapInArrow(candidates, "one long, two int, id long, row int, start int"), "windows")
     drop(wanted)
     return long
