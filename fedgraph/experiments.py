@@ -95,7 +95,7 @@ def experiments(spark: SparkSession, sf_dir: str, runs: int = 3, cap_s: float =
     for threshold in ("mu", "mu+sigma", "mu+2sigma", "outliers"):
         for w in WORKLOADS:
             if w.name in ("S10", "S12", "S13", "S14", "C1", "C2", "C6", "C9", "B1", "B2", "B3", "B8"):
-                yield go("threshold", Engine(w.place(spark, sf_dir)), w.name, threshold, threshold=threshold, submit="jobs", delay_generic=False)
+                yield go("threshold", Engine(w.place(spark, sf_dir)), w.name, threshold, threshold=threshold, submit="jobs")
     for name in ("UQ2", "UQ4", "C1", "C9", "C2P2B", "C2P2BF"):
         for label, o in {"bound_join": METHODS["bound_join"], "decompose_only": {"executor": "decompose_only"}, "full": {"submit": "jobs"}}.items():
             yield go("ablation", Engine(BY_NAME[name].place(spark, sf_dir)), name, label, **o)

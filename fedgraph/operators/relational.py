@@ -141,9 +141,11 @@ def agg_filter(t):
     return t("orders").groupBy(F.col("o_orderpriority").alias("p")).agg(F.count_if(F.col("o_orderstatus") == "F").alias("n"))
 
 
-@op(None)
+@op("SELECT true AS near, count(DISTINCT l_orderkey) AS exact FROM lineitem")
 def agg_approx(t):
-    return t("lineitem").agg(F.approx_count_distinct("l_orderkey").alias("approx"), F.count_distinct("l_orderkey").alias("exact"))
+    """The sketch is within a tenth of the exact count."""
+    both = t("lineitem").agg(F.approx_count_distinct("l_orderkey").alias("approx"), F.count_distinct("l_orderkey").alias("exact"))
+    return both.select((F.abs(F.col("approx") - F.col("exact")) <= 0.1 * F.col("exact")).alias("near"), "exact")
 
 
 @op("SELECT c_nationkey AS n, count(*) AS c FROM customer GROUP BY 1 HAVING count(*) > 50")

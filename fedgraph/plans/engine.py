@@ -30,7 +30,7 @@ class Options:
     locality: str = "exact"  #: exact, strict or paper
     restrict_types: bool = True  #: paper mode: type patterns narrow the values that are checked
     counts: str = "live"  #: live, or stored: from a statistics index made beforehand
-    delay_generic: bool = True  #: generic subqueries are delayed unless they are the smallest
+    delay_generic: bool = False  #: generic subqueries are delayed whatever their estimate, unless they are the smallest
     scope: str = "pair"  #: pair or variable
     threshold: str = "mu+sigma"  #: mu, mu+sigma, mu+2sigma, outliers
     criteria: str = "both"  #: cardinality, endpoints, both
@@ -325,7 +325,7 @@ class _Run:
                 trace.plan.setdefault("block runs", []).append(len(runs))
             results[k] = self.kept.keep(df)
             schedule.note_bound(trace, at, values, o.block_size) if values else trace.ask("subquery", at)
-            self._note(k, parts, cards[k], *results[k])
+            self._note(k, parts, None if values else cards[k], *results[k])
             found.update(results[k][0], names[k], set().union(set(), *(names[j] for j in todo)))
         rels = [schedule.relation(str(sorted(parts[k])), results[k][0], names[k], results[k][1], found) for k in sorted(results)]
         order, cost = joinorder.order_joins(rels, o.join_order)
@@ -345,12 +345,14 @@ class _Run:
             out.append((df, own))
         return out
 
-    def _note(self, k: int, parts, estimate: float, df: DataFrame, actual: int) -> None:
+    def _note(self, k: int, parts, estimate: float | None, df: DataFrame, actual: int) -> None:
+        """What a subquery gave; its estimate is compared if it ran without bindings, as it was estimated."""
         name = str(sorted(parts[k]))
         self.trace.moved[name] += self.kept.size(df)
         self.trace.shipped[name] += actual
         self.trace.cards[name] = actual
-        self.trace.estimates.append((name, len(parts[k]), estimate, actual))
+        if estimate is not None:
+            self.trace.estimates.append((name, len(parts[k]), estimate, actual))
 
 
 def _all_vars(g: Group) -> set[str]:

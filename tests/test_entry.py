@@ -11,7 +11,7 @@ import __spark_entry__ as entry
 from fedgraph import catalogue
 
 ROOT = Path(__file__).resolve().parents[1]
-SAMPLE = ["op_join_full", "op_join_asof", "op_join_interval", "op_cube", "op_pivot", "op_except_all", "op_window_frame_range", "op_json", "op_containment", "op_map", "op_role_masks", "op_pattern_counts", "check_supplier__4", "sparql_group_having", "sparql_not_exists", "op_stream_tumbling", "op_stream_session", "op_stream_stream_join", "op_sink_roundtrip", "op_udtf"]
+SAMPLE = ["op_join_full", "op_join_asof", "op_join_interval", "op_cube", "op_pivot", "op_except_all", "op_window_frame_range", "op_json", "op_containment", "op_map", "op_role_masks", "op_pattern_counts", "check_supplier__4", "sparql_group_having", "sparql_not_exists", "op_stream_tumbling", "op_stream_session", "op_stream_stream_join", "op_sink_roundtrip", "op_udtf", "op_agg_approx", "check_order__4", "worked_example__paper", "replicated_entity__without_recombination", "locality__typed", "locality__untyped", "C4__BL2a_early_limit", "C10__refinement", "bl3_predicates", "sparql_optional_twice", "sparql_optional_unbound_key", "sparql_union_partial", "sparql_values_undef", "sparql_exists_alone"]
 
 
 @pytest.mark.parametrize("name", SAMPLE)
@@ -27,3 +27,8 @@ def test_entry(spark):
 def test_imports_without_the_optional_parts():
     code = "import sys; sys.modules['corpus_pipeline'] = None; sys.modules['fedgraph.llm'] = None; import __spark_entry__ as e; q = e.queries(); assert 'UQ4' in q and not any(n.startswith('op7_') for n in q)"
     subprocess.run([sys.executable, "-c", code], cwd=ROOT, check=True, timeout=120)
+
+
+def test_a_broken_dependency_is_not_hidden():
+    code = "import sys; sys.modules['pyarrow'] = None; import __spark_entry__"
+    assert subprocess.run([sys.executable, "-c", code], cwd=ROOT, timeout=120, capture_output=True).returncode != 0

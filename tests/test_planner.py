@@ -75,3 +75,36 @@ def test_network_time():
     t = Trace()
     t.ask("ask", [0, 1], 2)
     assert network_seconds(t, {0: (100.0, 1000.0), 1: (10.0, 1000.0)}) == pytest.approx(0.2)
+
+
+def test_orders_avoid_products():
+    # two small unconnected relations first would look cheap
+    rels = [Relation(str(k), None, s, 2, frozenset(v), {}) for k, (s, v) in enumerate([(5, "n"), (5, "m"), (100, "sm"), (60_000, "osp"), (300, "cn"), (15_000, "oc")])]
+    for method in ("dp", "greedy"):
+        order, _ = order_joins(rels, method)
+        seen = rels[order[0]].vars
+        for k in order[1:]:
+            assert seen & rels[k].vars, (method, order)
+            seen |= rels[k].vars
+
+
+def test_exists_and_minus_are_parsed_apart():
+    g = parse("SELECT ?a { ?a x:p ?b FILTER EXISTS { ?a x:q ?c } FILTER NOT EXISTS { ?a x:r ?c } MINUS { ?a x:s ?c } }").group
+    assert [wanted for wanted, _ in g.exists] == [True, False] and len(g.minus) == 1
+
+
+def test_generic_subqueries_wait_unless_smallest():
+    assert c.choose_delayed([10.0, 20, 30], [1, 1, 1], "outliers") == set()
+    assert c.choose_delayed([10.0, 20, 30], [1, 1, 1], "outliers", generic=[0, 1]) == {1}
+
+
+def test_outcomes_and_summary():
+    from fedgraph.experiments import METHODS, outcome_of, summary
+    from fedgraph.plans.trace import Outcome
+
+    assert outcome_of(RuntimeError("java.lang.OutOfMemoryError: heap"), False) is Outcome.MEMORY
+    assert outcome_of(RuntimeError("x"), True) is Outcome.TIMEOUT and outcome_of(SparqlError("x"), False) is Outcome.UNSUPPORTED and outcome_of(RuntimeError("x"), False) is Outcome.ERROR
+    ok = {"workload": "UQ1", "category": "U", "outcome": "ok", "sec": 1.5, "rows": 3, "requests": 10, "rows_shipped": 3, "bytes_shipped": 300, "far_network_s": 0.5, "phases": {}}
+    rows = [{"experiment": "methods", "variant": k} | ok for k in METHODS] + [{"experiment": "methods", "variant": "bound_join", "workload": "S1", "category": "S", "outcome": "timeout", "sec": 9.0}]
+    text = summary(rows, "title")
+    assert "| UQ1 | 1.5" in text and "timeout" in text
