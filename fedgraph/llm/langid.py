@@ -221,22 +221,25 @@ def viterbi(scores: np.ndarray, first: np.ndarray, penalty: float) -> np.ndarray
     begin = first[doc] + (np.arange(len(doc)) - np.repeat(np.cumsum(pieces) - pieces, pieces)) * _STRETCH
     length = np.minimum(begin + _STRETCH, first[doc + 1]) - begin
     start, end = np.full(len(begin), -1), np.full(len(begin), -1)
-    at = np.concatenate([[0], np.cumsum(pieces)])
+    # the stretches of longer texts: from label to label, some at a time, then chained
+    many = np.flatnonzero(np.repeat(pieces > 1, pieces))
+    opens, closes = begin[many] == first[doc[many]], begin[many] + length[many] == first[doc[many] + 1]
+    came, entered = np.zeros((len(many), k), np.int16), np.zeros((len(many), k), np.int16)
+    last, step = np.zeros(len(many), np.int64), max(1, _CELLS // (k * k))
     move = penalty * (1 - np.eye(k, dtype=np.float32))
-    for d in np.flatnonzero(pieces > 1):
-        own = np.arange(at[d], at[d + 1])
-        state, came, entries = None, [], []
-        for a in range(0, len(own), max(1, _CELLS // (k * k))):  # one text of any length is held in parts
-            for value in _transfers(scores, begin[own[a : a + max(1, _CELLS // (k * k))]], length[own[a : a + max(1, _CELLS // (k * k))]], penalty):
-                enter = np.zeros((1, k), np.float32) if state is None else state[:, None] - move
-                entries.append(enter.argmax(axis=0) if state is not None else np.zeros(k, np.int64))
-                through = enter.max(axis=0)[:, None] + value
-                came.append(through.argmax(axis=0))
-                state = through.max(axis=0)
-        last = int(state.argmax())
-        for j in range(len(own) - 1, -1, -1):
-            end[own[j]], start[own[j]] = last, came[j][last]
-            last = int(entries[j][start[own[j]]])
+    for a in range(0, len(many), step):
+        some = many[a : a + step]
+        for j, value in enumerate(_transfers(scores, begin[some], length[some], penalty), a):
+            if not opens[j]:
+                enter = state[:, None] - move
+                entered[j] = enter.argmax(axis=0)
+                value = enter.max(axis=0)[:, None] + value
+            came[j], state = value.argmax(axis=0), value.max(axis=0)
+            if closes[j]:
+                last[j] = state.argmax()
+    for j in range(len(many) - 1, -1, -1):
+        label = last[j] if closes[j] else entered[j + 1][start[many[j + 1]]]
+        end[many[j]], start[many[j]] = label, came[j][label]
     _paths(scores, begin, length, penalty, start, end, out)
     return out
 
