@@ -101,7 +101,8 @@ def _found(docs: DataFrame, items: DataFrame, window: int, coverage: float, lite
         return rows.where("false").select("doc", F.col("doc").alias("item"), F.lit(0).alias("n_tokens"), F.lit(0).alias("n_covered"), F.lit(0).alias("first_word"))
     placed = lambda words, n: F.transform(_windows(words, n), lambda h, pos: F.struct(pos.alias("pos"), h.alias("h")))
     every = _let(F.col("words"), lambda words: F.concat(*(placed(words, n) for n in sizes)))
-    hits = words.select("doc", F.inline(every)).join(F.broadcast(keys) if small else keys, "h")
+    spread = F.inline(every) if len(sizes) > 1 else F.posexplode(_windows(F.col("words"), sizes[0])).alias("pos", "h")
+    hits = words.select("doc", spread).join(F.broadcast(keys) if small else keys, "h")
     shifts = hits.select("doc", "item", (F.col("pos") - F.col("at")).alias("shift")).distinct()
     per_doc = stored(shifts.groupBy("doc").agg(F.collect_list(F.struct("item", "shift")).alias("shifts")), "hits")
 
