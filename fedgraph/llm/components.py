@@ -2,8 +2,8 @@
 
 Each round hangs all neighbours of a node on its smallest one, first the larger
 neighbours, then the smaller ones, so that depth shrinks geometrically. A node
-with very many links costs a partial minimum and a join that adaptive execution
-may split; nothing is gathered for a node.
+with very many links costs a partial minimum and a join of stored tables, which adaptive execution
+splits; nothing is gathered for a node.
 """
 
 from __future__ import annotations
@@ -24,13 +24,13 @@ def components(links: DataFrame, a: str = "a", b: str = "b", rounds: int = 60) -
     before = _mark(edges)
     for _ in range(rounds):
         both = edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        low = both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m"))
+        low = stored(both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m")), "low")
         large = both.where("v > u").join(low, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
         least = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(least, "u").select(F.when(F.col("v") == F.col("m"), F.col("u")).otherwise(F.col("v")).alias("u"), F.col("m").alias("v"))
         new = stored(small.where("u != v").distinct(), "edges")
         after = _mark(new)
-        drop(edges)
+        drop(edges, low)
         edges = new
         if after == before:
             break

@@ -7,13 +7,13 @@ judged on the input, not on what is left.
 
 A window's key is 128 bits of its three lines. Windows are few, about one a line, so they are
 counted with partial sums and only those that repeat go back to their
-documents; a passage that very many documents share is a join that adaptive execution
-may split.
+documents; a passage that very many documents share is a join of stored tables, which adaptive execution
+splits.
 
 Defined cases: lines end at ``\\n`` and are compared as they are (empty lines too); a text
 of fewer than three lines has no window; a null text stays null with no
 lines; a null ``doc_id`` comes first; rows that repeat a ``doc_id`` lose the
-lines that any of them would lose, as they can't be told apart; further columns are ignored.
+lines that any of them would lose, as they can't be told apart, and rows equal in text too are one occurrence; further columns are ignored.
 """
 
 from __future__ import annotations
@@ -21,6 +21,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .shared import stored
+
 _NULL_ID = -(2**63)
 
 
@@ -31,7 +33,7 @@ def repeated_line_windows(docs: DataFrame, lines: int = 3) -> DataFrame:
     last = F.size("lines") - lines
     keys = split.where(last >= 0).select("id", F.posexplode(F.transform(F.sequence(F.lit(0), last), window)).alias("at", "key"))
     first = keys.groupBy("key").agg(F.min(F.struct("id", "at")).alias("first"), F.count("*").alias("n")).where("n > 1")
-    late = keys.join(first, "key").where(F.struct("id", "at") > F.col("first"))
+    late = keys.join(stored(first, "first-windows"), "key").where(F.struct("id", "at") > F.col("first"))
     return late.select("id", "at")
 
 
