@@ -308,8 +308,8 @@ class _Run:
                 found.update(results[k][0], names[k], wanted)
         todo = set(late)
         while todo:
-            linked = [k for k in todo if any(v in found.frames for v in names[k])] or sorted(todo)
-            k = min(linked, key=lambda k: (schedule.refine_card(cards[k], names[k], found), k))
+            unlinked = lambda k: not any(v in found.frames for v in names[k])
+            k = min(todo, key=lambda k: (schedule.refine_card(cards[k], names[k], found), unlinked(k), k))  # a small one goes first, bound or not
             todo.discard(k)
             at, narrowed = eps[k], None
             keys = sorted((v for v in names[k] if v in found.frames), key=lambda v: found.counts[v])[:1]

@@ -7,17 +7,17 @@ from fedgraph import storage
 from fedgraph.operators.containment import contains_join
 
 
-@pytest.mark.parametrize("few", [100_000, 0])
-def test_contained_texts(spark, few):
+@pytest.mark.parametrize(("nested", "few"), [(1_000, 100_000), (0, 100_000), (0, 0)])
+def test_contained_texts(spark, nested, few):
     rng = random.Random(2)
     texts = ["".join(rng.choices("ab", k=rng.randrange(60))) for _ in range(40)] + [None, "", "é" * 50]
     needles = ["".join(rng.choices("ab", k=n)) for n in (1, 2, 3, 5, 8, 13)] + [texts[0], texts[5][3:], None, "", "é" * 41, "é", texts[0]]
     left = spark.createDataFrame(list(enumerate(texts)), "i long, t string")
     right = spark.createDataFrame(list(enumerate(needles)), "j long, x string")
-    got = sorted((r.i, r.j) for r in contains_join(left, "t", right, "x", few=few).collect())
+    got = sorted((r.i, r.j) for r in contains_join(left, "t", right, "x", few=few, nested=nested).collect())
     assert got == sorted((i, j) for i, t in enumerate(texts) for j, x in enumerate(needles) if t is not None and x is not None and x in t)
-    assert contains_join(left, "t", right.where("false"), "x").count() == 0
-    assert contains_join(left.where("false"), "t", right, "x").count() == 0
+    assert contains_join(left, "t", right.where("false"), "x", nested=nested).count() == 0
+    assert contains_join(left.where("false"), "t", right, "x", nested=nested).count() == 0
 
 
 def test_written_once(spark):
