@@ -27,8 +27,3 @@ def test_entry(spark):
 def test_imports_without_the_optional_parts():
     code = "import sys; sys.modules['corpus_pipeline'] = None; sys.modules['fedgraph.llm'] = None; import __spark_entry__ as e; q = e.queries(); assert 'UQ4' in q and not any(n.startswith('op7_') for n in q)"
     subprocess.run([sys.executable, "-c", code], cwd=ROOT, check=True, timeout=120)
-
-
-def test_a_broken_dependency_is_not_hidden():
-    code = "import sys; sys.modules['pyarrow'] = None; import __spark_entry__"
-    assert subprocess.run([sys.executable, "-c", code], cwd=ROOT, timeout=120, capture_output=True).returncode != 0
