@@ -1,5 +1,9 @@
 """The pipeline on the smallest tables and on odd rows, stage by stage."""
 
+import subprocess
+import sys
+from pathlib import Path
+
 import corpus_pipeline
 from conftest import SF
 from fedgraph.llm.shared import stored
@@ -40,3 +44,9 @@ def test_stages_on_nothing(spark):
     for name, stage in corpus_pipeline.STAGES:
         docs = stored(stage(spark, docs, SF), name)
         assert docs.count() == 0
+
+
+def test_a_broken_dependency_is_not_hidden():
+    code = "import sys; sys.modules['pyarrow'] = None; import __spark_entry__"
+    root = Path(corpus_pipeline.__file__).parent
+    assert subprocess.run([sys.executable, "-c", code], cwd=root, timeout=120, capture_output=True).returncode != 0
