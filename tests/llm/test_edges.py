@@ -136,6 +136,33 @@ def test_mined_rules_match_brute_force(spark):
     assert got == {i: "block" if any(r <= of(u) for r in rules) else "allow" for i, u, _ in rows}
 
 
+@pytest.mark.parametrize("width", [1, 3, 10])
+def test_urls_of_many_classes_match_brute_force(spark, width):
+    # the pair y, z is a rule; they are the two least confident of twelve classes of the same urls
+    rng = random.Random(3)
+    rows = []
+    for i in range(500):
+        words = sorted({x for x in "abcdefghij" if i % 4 == 0 or rng.random() < 0.93} | ({"y", "z"} if i % 4 == 0 else {rng.choice("yz")}))
+        rows.append((i, f"http://s.org/{'/'.join(words)}", int("y" in words and "z" in words and rng.random() < 0.7) or int(rng.random() < 0.1)))
+    rows += [(500 + i, "http://s.org/" + x, 0) for i in range(500) for x in ["yz"[i % 2]]]
+    pages = spark.createDataFrame([r[:2] for r in rows], "page_id long, url string")
+    labels = spark.createDataFrame([(i, 1, bad) for i, _, bad in rows if i % 5], "doc_id long, quality int, toxic int")
+    of = lambda url: frozenset(url.split("/")[3:])
+    rules = all_rules([(of(u), bad) for i, u, bad in rows if i % 5], 20, 0.5)
+    assert {"y", "z"} in rules
+    got = {r.page_id: r.verdict for r in urlfilter.url_verdicts(pages, labels, rules=[], width=width).collect()}
+    assert got == {i: "block" if any(r <= of(u) for r in rules) else "allow" for i, u, _ in rows}
+
+
+def test_a_hot_deep_url_without_a_rule_of_one_token(spark):
+    deep = "http://a.b.org/" + "/".join(f"p{k}" for k in range(24))
+    rows = [(i, deep) for i in range(100)] + [(1000 + i, f"http://a.b.org/p{i % 24}") for i in range(2400)]
+    pages = spark.createDataFrame(rows, "page_id long, url string")
+    labels = spark.createDataFrame([(i, 1, int(i < 60)) for i, _ in rows], "doc_id long, quality int, toxic int")
+    got = urlfilter.url_verdicts(pages, labels, rules=[]).where("verdict = 'block'").collect()
+    assert sorted(r.page_id for r in got) == list(range(100))
+
+
 def test_a_hot_deep_url_is_mined_in_time(spark):
     deep = "http://a.b.org/" + "/".join(f"p{k}" for k in range(30))
     rows = [(i, deep) for i in range(1000)] + [(1000 + k, f"http://a.b.org/p{k}") for k in range(30)] + [(2000 + i, f"http://c.org/{i}") for i in range(500)]
