@@ -19,6 +19,13 @@ def test_query(spark, same, name):
     same(catalogue.queries()[name](spark, SF), catalogue.oracle_sql()[name])
 
 
+@pytest.mark.parametrize("name", ["replicated_entity", "replicated_entity__without_recombination"])
+def test_replicated_entities_of_the_given_tables(spark, same, name):
+    df = catalogue.queries()[name](spark, SF)
+    same(df, catalogue.oracle_sql()[name])
+    assert {f.rsplit("/", 1)[-1] for f in df.inputFiles()} == {"customer.parquet", "nation.parquet"}
+
+
 def test_entry(spark):
     assert entry.entry(spark).count() > 0
     assert set(entry.oracle_sql()) <= set(entry.queries())
